@@ -53,13 +53,25 @@ def written(df: DataFrame, **options: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+#: Rows of whole texts that one Arrow batch brings to Python, and that one step works on.
+BATCH_ROWS, STEP_ROWS = 1000, 250
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Texts are long: lower the session's rows per Arrow batch, so that a batch is some MB."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str) -> DataFrame:
-    """mapInArrow with a function made once for each task; one batch is held at a time."""
+    """mapInArrow with a function made once for each task; a few rows are held at a time."""
+    small_batches(df.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         step = make()
         for batch in batches:
-            if batch.num_rows:
-                yield step(batch)
+            for at in range(0, batch.num_rows, STEP_ROWS):
+                yield step(batch.slice(at, STEP_ROWS))
 
     return df.mapInArrow(run, schema)
