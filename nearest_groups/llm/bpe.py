@@ -182,7 +182,7 @@ def decode_ids(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", ids_c
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             lists = batch.column(1)
-            ids, ends = lists.flatten().to_numpy(), np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())])
+            ids, ends = lists.flatten().to_numpy(), np.cumsum([0, *lists.value_lengths().to_pylist()])
             out = [" ".join(names[ids[a:b]].tolist()) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
             return pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(out, pa.string())], [id_col, "ids", "decoded"])
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearest_groups.llm import bpe, matroska
+from nearest_groups.llm import bpe, fingerprints, matroska, quality, toxicity
 from nearest_groups.llm.common import table
 
 
@@ -41,8 +41,29 @@ def op6_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op7_quality_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Score of every document by the linear scorer that the weak-label model taught; kept: not rejected as junk."""
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs.select("doc_id", "text"), quality.train(docs)).select("doc_id", "quality", (F.col("quality") >= 0.5).alias("kept"))
+
+
+def op8_weighted_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint of every document and of its edited text, and their likeness to each other and to the next document's."""
+    pairs = fingerprints.edited_pairs(table(spark, sf_dir, "documents"))
+    return pairs.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2("edited_text", 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint", "near_edited", "near_next")
+
+
+def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Score of every document by the class-conditional models, learnt from the rows that are not held out."""
+    docs = table(spark, sf_dir, "documents")
+    model = toxicity.train(toxicity.labelled(docs, table(spark, sf_dir, "labels")))
+    scored = toxicity.score(docs, model)
+    return scored.select("doc_id", (toxicity.fold_of("doc_id") == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_bpe_round_trip": op3_bpe_round_trip, "op6_matroska_media": op6_matroska_media}
+    named = (op3_bpe_round_trip, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op10_toxicity_models)
+    return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
