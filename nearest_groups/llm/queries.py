@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearest_groups.llm import bpe, fingerprints, matroska, quality, toxicity
+from nearest_groups.llm import bpe, fingerprints, matroska, near_dup, quality, toxicity
 from nearest_groups.llm.common import table
 
 
@@ -53,6 +53,12 @@ def op8_weighted_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pairs.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2("edited_text", 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint", "near_edited", "near_next")
 
 
+def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near-duplicate class of every document: two-word shingles, similarity of 0.8 or more, smallest reachable id."""
+    found = near_dup.near_classes(table(spark, sf_dir, "documents"), words_each=2)
+    return found.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+
+
 def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Score of every document by the class-conditional models, learnt from the rows that are not held out."""
     docs = table(spark, sf_dir, "documents")
@@ -62,7 +68,7 @@ def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op3_bpe_round_trip, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op10_toxicity_models)
+    named = (op3_bpe_round_trip, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
     return {f.__name__: f for f in named}
 
 
