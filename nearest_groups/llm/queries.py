@@ -7,10 +7,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearest_groups.llm import bpe, fingerprints, matroska, near_dup, quality, toxicity
+from nearest_groups.llm import bpe, fingerprints, line_dedup, matroska, mixing, near_dup, quality, toxicity
 from nearest_groups.llm.common import table
 
 
+def op1_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with the lines that many sites share taken out; the cleaned text as a digest."""
+    out = line_dedup.dedup_lines(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("text_sha256"))
+
+
+def op4_source_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents picked for half of all tokens, with how many epochs picked them."""
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "domain", "lang", "source", "n_tokens", "copies")
+
+
 def op3_bpe_round_trip(spark: SparkSession, sf_dir: str, tokenizer_path: str | None = None) -> DataFrame:
     """Ids and decoded text of every document, as digests. Null text is empty: no ids and an empty decoded text."""
     if tokenizer_path is None:
@@ -68,9 +79,12 @@ def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op3_bpe_round_trip, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
+    named = (op1_line_spread, op3_bpe_round_trip, op4_source_mixture, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
     return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op1_line_spread": line_dedup.SQL,
+        "op4_source_mixture": mixing.sql() + " SELECT doc_id, d3 AS domain, lang, source, n_tokens, copies FROM picked WHERE copies > 0",
+    }
