@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearest_groups.llm import bpe, fingerprints, line_dedup, matroska, mixing, near_dup, quality, toxicity
+from nearest_groups.llm import bpe, fingerprints, line_dedup, matroska, mixing, near_dup, quality, secrets, toxicity
 from nearest_groups.llm.common import table
 
 
@@ -22,6 +22,24 @@ def op4_source_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "domain", "lang", "source", "n_tokens", "copies")
 
 
+def op2_secret_owners(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Secrets in every document: the base kinds, and rare tokens that corpus-wide counts show to be owner-specific."""
+    found = secrets.scan(table(spark, sf_dir, "documents"))
+    count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("bigint")
+    both = F.array_sort(F.transform(F.concat("base", "rare"), lambda s: F.struct(s["start"].alias("a"), F.array_position(F.array(*map(F.lit, ("assign", "access", "hex", "rare"))), s["kind"]).alias("b"), s["end"].alias("c"), s["kind"].alias("kind"))))
+    spans = F.array_join(F.transform(both, lambda s: F.concat_ws(":", s["kind"], s["a"].cast("string"), s["c"].cast("string"))), ",")
+    return found.select(
+        "doc_id",
+        count("assign").alias("n_assign"),
+        count("access").alias("n_access"),
+        count("hex").alias("n_hex"),
+        F.sha2(secrets.joined(F.col("base")), 256).alias("base_sha256"),
+        spans.alias("spans"),
+        "n_live",
+        "n_copied",
+    )
+
+
 def op3_bpe_round_trip(spark: SparkSession, sf_dir: str, tokenizer_path: str | None = None) -> DataFrame:
     """Ids and decoded text of every document, as digests. Null text is empty: no ids and an empty decoded text."""
     if tokenizer_path is None:
@@ -79,7 +97,7 @@ def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_line_spread, op3_bpe_round_trip, op4_source_mixture, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
+    named = (op1_line_spread, op2_secret_owners, op3_bpe_round_trip, op4_source_mixture, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
     return {f.__name__: f for f in named}
 
 
