@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearest_groups.llm import bpe, fingerprints, line_dedup, matroska, mixing, near_dup, quality, secrets, toxicity
+from nearest_groups.llm import bpe, byte_dedup, fingerprints, line_dedup, matroska, mixing, near_dup, quality, secrets, toxicity
 from nearest_groups.llm.common import table
 
 
@@ -55,6 +55,12 @@ def op3_bpe_round_trip(spark: SparkSession, sf_dir: str, tokenizer_path: str | N
     )
 
 
+def op5_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document without the bytes that 400-byte strings starting elsewhere too cover."""
+    out = byte_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_bytes", "n_removed", F.size("removed").cast("bigint").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op6_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document stored as a Matroska file and read back; digests of the payload and of the file."""
     media = matroska.read_media(matroska.store_texts(table(spark, sf_dir, "documents")))
@@ -97,7 +103,7 @@ def op10_toxicity_models(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_line_spread, op2_secret_owners, op3_bpe_round_trip, op4_source_mixture, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
+    named = (op1_line_spread, op2_secret_owners, op3_bpe_round_trip, op4_source_mixture, op5_repeated_bytes, op6_matroska_media, op7_quality_labels, op8_weighted_fingerprints, op9_near_duplicates, op10_toxicity_models)
     return {f.__name__: f for f in named}
 
 
