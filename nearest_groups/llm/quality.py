@@ -26,7 +26,7 @@ from nearest_groups.llm.common import arrow_map, text_of
 
 JUNK, FINE, SILENT = 1, 0, 2
 LABELLERS = ("odd_signs", "shouting", "stutter", "few_words", "doubled_signs", "bare_signs")
-BUCKETS = 128
+BUCKETS = 128  # fills seven bits of a word's facts
 CACHE_WORDS = 300_000
 _signs = re.compile(r"[^\w\s.,;:'\"()?-]")
 _double = re.compile(r"([^\w\s.-])\1")
@@ -39,28 +39,43 @@ def shape(word: str) -> str:
 
 
 class WordFacts(dict):
-    """word -> (shape bucket, letters, capitals, signs, has a doubled sign, has no letter or digit)."""
+    """word -> its facts packed in one number: shape bucket, bare signs only, doubled sign, signs, capitals, letters."""
 
-    def __missing__(self, word: str) -> tuple[int, int, int, int, bool, bool]:
+    def __missing__(self, word: str) -> int:
         if len(self) >= CACHE_WORDS:
             self.clear()
-        letters = sum(c.isalpha() for c in word)
-        self[word] = found = (crc32(shape(word)[:12].encode()) % BUCKETS, letters, sum(c.isupper() for c in word), len(_signs.findall(word)), bool(_double.search(word)), not any(map(str.isalnum, word)))
+        if word.isalpha() and word.islower():
+            self[word] = found = _PLAIN | min(len(word), 63) << 19
+            return found
+        letters = min(63, sum(map(str.isalpha, word)))
+        capitals = min(63, sum(map(str.isupper, word)))
+        signs = min(15, len(_signs.findall(word)))
+        bare = not any(map(str.isalnum, word))
+        bucket = crc32(shape(word[:24])[:12].encode()) % BUCKETS
+        self[word] = found = bucket | bare << 7 | bool(_double.search(word)) << 8 | signs << 9 | capitals << 13 | letters << 19
         return found
 
 
-def look(text: str, facts: WordFacts) -> tuple[np.ndarray, tuple[float, ...]]:
-    """Shares of shape buckets, and the labellers' measures: signs a word, capitals, repeats, distinct words, doubled signs, bare signs."""
+_PLAIN = crc32(b"x") % BUCKETS
+
+
+def look(text: str, facts: WordFacts) -> tuple[np.ndarray, tuple[float, ...], int]:
+    """Shares of shape buckets, the labellers' measures and the number of words.
+
+    Measures: signs a word, capitals, repeats, distinct words, doubled signs, bare signs.
+    """
     words = text.split()
-    if not words:
-        return np.zeros(BUCKETS), (0.0, 0.0, 0.0, 1.0, 0.0, 0.0)
-    got = np.array([facts[w] for w in words], np.int64)
     n = len(words)
-    sums = got.sum(0)
+    if not n:
+        return np.zeros(BUCKETS), (0.0, 0.0, 0.0, 1.0, 0.0, 0.0), 0
+    got = np.fromiter(map(facts.__getitem__, words), np.int64, n)
+    letters = int((got >> 19).sum())
     repeats = sum(map(str.__eq__, words, words[1:])) / n
-    plain = [w for w in words if w != "|"]
-    distinct = len(set(plain)) / max(1, len(plain)) ** 0.9
-    return np.bincount(got[:, 0], minlength=BUCKETS) / n, (sums[3] / n, sums[2] / max(1, sums[1]), repeats, distinct, sums[4] / n, sums[5] / n)
+    bars = words.count("|")
+    distinct = (len(set(words)) - bool(bars)) / max(1, n - bars) ** 0.9
+    share = lambda shift, mask: float((got >> shift & mask).sum()) / n
+    measures = (share(9, 15), float((got >> 13 & 63).sum()) / max(1, letters), repeats, distinct, share(8, 1), share(7, 1))
+    return np.bincount(got & 127, minlength=BUCKETS) / n, measures, n
 
 
 def votes(m: tuple[float, ...], n_words: int) -> tuple[int, ...]:
@@ -113,8 +128,8 @@ def _looked(docs: DataFrame) -> DataFrame:
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             out = []
             for t in batch.column(0).to_pylist():
-                _, measures = look(t, facts)
-                out.append("".join(map(str, votes(measures, len(t.split())))))
+                _, measures, n = look(t, facts)
+                out.append("".join(map(str, votes(measures, n))))
             return pa.RecordBatch.from_arrays([pa.array(out, pa.string())], ["pattern"])
 
         return step
@@ -122,7 +137,7 @@ def _looked(docs: DataFrame) -> DataFrame:
     return arrow_map(docs.select(text_of().alias("text")), make, "pattern string")
 
 
-def train(docs: DataFrame, fit_rows: int = 20_000) -> dict:
+def train(docs: DataFrame, fit_rows: int = 10_000) -> dict:
     """The label model over all documents, then the scorer on the posterior labels of a bounded sample."""
     counted = _looked(docs).groupBy("pattern").count().collect()  # at most 3^6 rows
     patterns = {tuple(map(int, r["pattern"])): r["count"] for r in counted}
@@ -135,9 +150,9 @@ def train(docs: DataFrame, fit_rows: int = 20_000) -> dict:
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             xs, ps = [], []
             for t in batch.column(0).to_pylist():
-                x, measures = look(t, facts)
+                x, measures, n = look(t, facts)
                 xs.append(_row(x, measures).tolist())
-                ps.append(post.get(votes(measures, len(t.split())), prior))
+                ps.append(post.get(votes(measures, n), prior))
             return pa.RecordBatch.from_arrays([pa.array(xs, pa.list_(pa.float32())), pa.array(ps, pa.float64())], ["x", "p"])
 
         return step
@@ -173,7 +188,7 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
             if scorer is None:
                 out = np.ones(batch.num_rows)
             else:
-                out = 1 - linear.predict(np.stack([_row(*look(t or "", facts)) for t in batch.column(at).to_pylist()]), scorer)
+                out = 1 - linear.predict(np.stack([_row(*look(t or "", facts)[:2]) for t in batch.column(at).to_pylist()]), scorer)
             return pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64())], [*names, "quality"])
 
         return step
@@ -182,6 +197,6 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
     return arrow_map(docs, make, f"{schema}, quality double")
 
 
-def keep_fine(docs: DataFrame, threshold: float = 0.5, fit_rows: int = 20_000) -> DataFrame:
+def keep_fine(docs: DataFrame, threshold: float = 0.5, fit_rows: int = 10_000) -> DataFrame:
     """The documents whose score is at least the threshold, with all their columns."""
     return score(docs, train(docs, fit_rows)).where(F.col("quality") >= threshold).drop("quality")
