@@ -7,13 +7,14 @@
    ones are split by the next minima. In each region every document meets its neighbours of longest common
    prefix in the tree's order and the region's head, so the candidates are linear in the documents.
 3. Candidates are confirmed on the full shingle sets, recomputed from the whole texts.
-4. Confirmed links join classes into components. Regions that still hold rows of different components then offer
-   all pairs across components that have not met, so that no pair goes unseen just because others stood between
-   its rows. Regions are small, or so deep that nearly all their rows are one component by then.
+4. Confirmed links join classes into components. Small regions that still hold rows of different components then
+   offer all pairs across components, so that no pair goes unseen just because others stood between its rows. In
+   regions that stay large at the last depth, the rows that their hub's component lacks are compared with all rows
+   of the hub's regions in blocks, by 32-bit shingle sets; what comes near is confirmed like the rest.
 5. A component's id is its smallest document id.
 
-Nothing is collected to the driver. A deep region of many rows is dealt out by chunks for its neighbours; all its
-chunks share the head.
+Nothing is collected to the driver. A deep region of many rows is dealt out by chunks for its neighbours, and by
+blocks for the comparison; all its chunks share the hub.
 
 Cases: null text counts as empty; texts without words have an empty set and stand alone; with fewer words than
 a shingle the whole sequence is the one shingle; rows of one id count as one document, whatever their texts; null ids stand alone with a null
@@ -38,6 +39,7 @@ HASHES = TREES * 4
 REGION_ROWS = 32
 NEIGHBOURS = 2
 CHUNK_ROWS = 1024
+BLOCK_ROWS = 400
 CACHE_WORDS = 300_000
 _M1, _M2, _STEP = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
 
@@ -121,8 +123,8 @@ def _signed(words_each: int):
     return run
 
 
-def _confirmed(docs: DataFrame, pairs: DataFrame, words_each: int, percent: int) -> DataFrame:
-    """The pairs (a, b) whose full sets have 100 * intersection >= percent * union. Texts only of the documents in pairs."""
+def _confirmed(texts: DataFrame, pairs: DataFrame, words_each: int, percent: int) -> DataFrame:
+    """The pairs (a, b) whose full sets have 100 * intersection >= percent * union. texts: (id, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -139,11 +141,9 @@ def _confirmed(docs: DataFrame, pairs: DataFrame, words_each: int, percent: int)
                     keep.append(100 * both >= percent * (len(x) + len(last_set) - both))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1)], ["a", "b"]).filter(pa.array(keep))
 
-    small_batches(docs.sparkSession)
-    one = docs.join(pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), "id", "left_semi")
-    one = written(one)
-    with_a = pairs.join(one.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
-    both = with_a.join(one.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b")
+    small_batches(texts.sparkSession)
+    with_a = pairs.hint("shuffle_hash").join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
+    both = with_a.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")).hint("shuffle_hash"), "b")
     return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint")
 
 
@@ -202,19 +202,82 @@ def _regions(signatures: DataFrame) -> DataFrame:
     return rows.withColumn("chunk", chunk.cast("bigint"))
 
 
+def _across_blocks(texts: DataFrame, rows: DataFrame, words_each: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components that come near in their 32-bit sets. rows: (hub, id, component, own).
+
+    own: the row's component is the hub's. Rows that are not meet all rows of the hub, block by block.
+    """
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = WordHashes()
+        for batch in batches:
+            for at in range(0, batch.num_rows, 250):
+                part = batch.slice(at, 250)
+                got = [np.unique((shingles(t, words_each, hashes) >> np.uint64(32)).astype(np.uint32)).view(np.int32) for t in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(got, pa.list_(pa.int32()))], ["id", "s"])
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                left, right = (batch.column(c)[i].as_py() for c in (0, 1))
+                out = _near_pairs(left, right, percent)
+                yield pa.RecordBatch.from_arrays([pa.array([max(p) for p in out], pa.int64()), pa.array([min(p) for p in out], pa.int64())], ["a", "b"])
+
+    ids = rows.select("id").distinct()
+    found = texts.join(ids.hint("shuffle_hash"), "id", "left_semi").select("id", "text").mapInArrow(sets, "id bigint, s array<int>")
+    sizes = rows.groupBy("hub").agg(F.count("*").alias("n"))
+    full = written(rows.join(found, "id").join(sizes, "hub").withColumn("block", F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / BLOCK_ROWS))))
+    packed = full.groupBy("hub", "block").agg(F.collect_list(F.struct("id", "component", "s")).alias("of"))  # BLOCK_ROWS rows or so
+    asked = full.where("not own").groupBy("hub", F.col("block").alias("other")).agg(F.collect_list(F.struct("id", "component", "s")).alias("asked"))
+    return asked.join(packed, "hub").select("asked", "of").mapInArrow(compare, "a bigint, b bigint")
+
+
+def _near_pairs(left: list[dict], right: list[dict], percent: int) -> list[tuple[int, int]]:
+    """Pairs of rows of different components whose sets have a similarity of nearly the percentage, by matrix product."""
+    sizes = [np.array([len(r["s"]) for r in rows], np.int64) for rows in (left, right)]
+    tokens = [np.concatenate([np.asarray(r["s"], np.int32) for r in rows]) for rows in (left, right)]
+    shared = np.intersect1d(tokens[0], tokens[1])
+    both = np.zeros((len(left), len(right)), np.float32)
+    for at in range(0, len(shared), 4096):
+        part = shared[at : at + 4096]
+        marks = []
+        for t, n in zip(tokens, sizes, strict=True):
+            m = np.zeros((len(n), len(part)), np.float32)
+            where = np.minimum(np.searchsorted(part, t), len(part) - 1)
+            hit = part[where] == t
+            m[np.repeat(np.arange(len(n)), n)[hit], where[hit]] = 1
+            marks.append(m)
+        both += marks[0] @ marks[1].T
+    near = 100 * both >= (percent - 1) * (sizes[0][:, None] + sizes[1][None, :] - both)
+    kinds = [np.array([r["component"] for r in rows]) for rows in (left, right)]
+    near &= kinds[0][:, None] != kinds[1][None, :]
+    return [(left[i]["id"], right[j]["id"]) for i, j in zip(*np.nonzero(near), strict=True)]
+
+
 def _links(docs: DataFrame, regions: DataFrame, words_each: int, percent: int) -> DataFrame:
     """Confirmed links, enough to connect all rows that linked pairs of one region connect."""
+    texts = written(docs.join(regions.select("id").distinct().hint("shuffle_hash"), "id", "left_semi"))
     order = Window.partitionBy("region", "chunk").orderBy(*[f"k{i}" for i in range(1, len(DEPTHS))], "id")
     near = regions.select("id", *[F.lag("id", i).over(order).alias(f"b{i}") for i in range(1, NEIGHBOURS + 1)])
     near = near.select("id", F.explode(F.array(*[f"b{i}" for i in range(1, NEIGHBOURS + 1)])).alias("b"))
-    head = regions.groupBy("region").agg(F.min("id").alias("b"))
-    pairs = near.unionByName(regions.join(head, "region").select("id", "b")).where("b is not null and id <> b")
+    weights = regions.groupBy("id").agg(F.sum("n").alias("weight"))
+    hubs = written(regions.join(weights, "id").groupBy("region").agg(F.max(F.struct("weight", (-F.col("id")).alias("minus"))).alias("top"), F.max("n").alias("n")).select("region", (-F.col("top.minus")).alias("hub"), (F.col("n") > REGION_ROWS).alias("large")))
+    pairs = near.unionByName(regions.join(hubs.select("region", F.col("hub").alias("b")), "region").select("id", "b")).where("b is not null and id <> b")
     tried = written(pairs.select(F.greatest("id", "b").alias("a"), F.least("id", "b").alias("b")).distinct())
-    links = written(_confirmed(docs, tried, words_each, percent))
-    rows = regions.join(components(links), "id", "left").select("region", "id", F.coalesce("component", "id").alias("component"))
+    links = written(_confirmed(texts, tried, words_each, percent))
+    label = components(links)
+    rows = regions.join(label, "id", "left").select("region", "id", F.coalesce("component", "id").alias("component"))
     mixed = rows.groupBy("region").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("region")
-    rows = written(rows.join(mixed, "region"))
-    left, right = rows.select("region", F.col("id").alias("x"), F.col("component").alias("cx")), rows.select("region", F.col("id").alias("y"), F.col("component").alias("cy"))
-    more = left.join(right, "region").where("cx < cy").select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct()
+    rows = written(rows.join(mixed, "region").join(hubs, "region"))
+    crowd = rows.where("large").select("hub", "id", "component").distinct()
+    lead = crowd.where("id = hub").select("hub", F.col("component").alias("first"))
+    crowd = written(crowd.join(lead, "hub").select("hub", "id", "component", (F.col("component") == F.col("first")).alias("own")))
+    blocks = _across_blocks(texts, crowd, words_each, percent)
+    family = crowd.groupBy("id").agg(F.min("hub").alias("family"))
+    small = written(rows.where("not large").select("region", "id", "component").join(family, "id", "left"))
+    left, right = (small.select("region", F.col("id").alias(f"id_{x}"), F.col("component").alias(f"c_{x}"), F.col("family").alias(f"f_{x}")) for x in "xy")
+    # two rows of one crowd have met in blocks
+    apart = left.join(right, "region").where("c_x < c_y and not coalesce(f_x = f_y, false)")
+    more = apart.select(F.greatest("id_x", "id_y").alias("a"), F.least("id_x", "id_y").alias("b")).unionByName(blocks).distinct()
     more = written(more.join(tried, ["a", "b"], "left_anti"))
-    return links.union(written(_confirmed(docs, more, words_each, percent)))
+    return links.union(written(_confirmed(texts, more, words_each, percent)))
