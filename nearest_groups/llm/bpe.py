@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import json
 import unicodedata
+from collections.abc import Callable
 from itertools import chain
 
 import numpy as np
@@ -23,36 +24,38 @@ from pyspark.sql import functions as F
 
 from nearest_groups.llm.common import arrow_map, text_of
 
-_NONE = 1 << 62
-#: Distinct pre-tokens remembered by a Python worker; a larger memory is cleared, which changes no result.
-CACHE_WORDS = 300_000
+_NONE = 1 << 100
+#: Distinct words remembered by a Python worker (and as many older ones); more only take longer.
+CACHE_WORDS = 350_000
 
 
 class RankTree:
-    """Minimum over leaves, each rank * width + position, so that ties go to the leftmost."""
+    """Minimum over leaves. A leaf holds a rank, a payload and its position in one number, so that ties go to the leftmost."""
 
-    def __init__(self, ranks: list[int]):
-        self.width = 1 << max(0, (len(ranks) - 1).bit_length())
-        tree = [_NONE] * (2 * self.width)
+    def __init__(self, ranks: list[int | None]):
+        self.width = width = 1 << max(0, (len(ranks) - 1).bit_length())
+        self.tree = tree = [_NONE] * (2 * width)
         for i, rank in enumerate(ranks):
             if rank is not None:
-                tree[self.width + i] = rank * self.width + i
-        for i in range(self.width - 1, 0, -1):
-            tree[i] = min(tree[2 * i], tree[2 * i + 1])
-        self.tree = tree
+                tree[width + i] = rank << 32 | i
+        for i in range(width - 1, 0, -1):
+            a, b = tree[2 * i], tree[2 * i + 1]
+            tree[i] = a if a < b else b
 
     def best(self) -> int:
         """Position of the leftmost lowest rank, or -1."""
-        return -1 if self.tree[1] == _NONE else self.tree[1] & (self.width - 1)
+        return -1 if self.tree[1] == _NONE else self.tree[1] & 0xFFFFFFFF
 
     def put(self, i: int, rank: int | None) -> None:
         tree, at = self.tree, self.width + i
-        tree[at] = _NONE if rank is None else rank * self.width + i
+        low = tree[at] = _NONE if rank is None else rank << 32 | i
         while at > 1:
+            other = tree[at ^ 1]
+            if other < low:
+                low = other
             at >>= 1
-            low = min(tree[2 * at], tree[2 * at + 1])
             if tree[at] == low:
-                break
+                return
             tree[at] = low
 
 
@@ -66,6 +69,23 @@ def byte_letters() -> list[str]:
     return [letters[b] for b in range(256)]
 
 
+class Memory(dict):
+    """Results of a function by argument. When full it becomes the older generation, which is still looked at, and starts anew."""
+
+    def __init__(self, make: Callable[[str], tuple[int, ...]], most: int):
+        super().__init__()
+        self.make, self.most, self.older = make, most, {}
+
+    def __missing__(self, key: str) -> tuple[int, ...]:
+        if len(self) >= self.most:
+            self.older = dict(self)
+            self.clear()
+        if (found := self.older.get(key)) is None:
+            found = self.make(key)
+        self[key] = found
+        return found
+
+
 class WordBpe:
     """Encoder and decoder for a tokenizers file of the kind: normaliser, pattern split, byte letters, BPE with word ends."""
 
@@ -75,52 +95,45 @@ class WordBpe:
         model = spec["model"]
         self.vocab: dict[str, int] = model["vocab"]
         self.suffix = model.get("end_of_word_suffix") or ""
-        self.pair: dict[tuple[int, int], tuple[int, int]] = {}
+        self.pair: dict[int, int] = {}  # both ids in one number -> rank and merged id in one number
         for rank, merge in enumerate(model["merges"]):
             a, b = merge if isinstance(merge, list) else merge.split(" ")
             if (a_id := self.vocab.get(a)) is not None and (b_id := self.vocab.get(b)) is not None and (ab := self.vocab.get(a + b)) is not None:
-                self.pair.setdefault((a_id, b_id), (rank, ab))
+                self.pair.setdefault(a_id << 24 | b_id, rank << 24 | ab)
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.token = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
-        self.letters = byte_letters()
+        self.inner = [self.vocab.get(c) for c in byte_letters()]
+        self.final = [self.vocab.get(c + self.suffix) for c in byte_letters()]
         splitter = next(p for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.words = regex.compile(splitter["pattern"]["Regex"]).findall
         self.cuts = regex.compile("|".join(sorted(map(regex.escape, self.special), key=len, reverse=True))) if self.special else None
-        encode = self.encode_word
-
-        class Memory(dict):
-            def __missing__(self, word: str) -> tuple[int, ...]:
-                if len(self) >= CACHE_WORDS:
-                    self.clear()
-                self[word] = ids = encode(word)
-                return ids
-
-        self.memory = Memory()
+        self.memory = Memory(self.encode_word, CACHE_WORDS)
 
     def encode_word(self, word: str) -> tuple[int, ...]:
-        symbols = [self.letters[b] for b in word.encode("utf-8")]
-        symbols[-1] += self.suffix
-        ids = [i for s in symbols if (i := self.vocab.get(s)) is not None]
-        n, pair = len(ids), self.pair
+        data = word.encode("utf-8")
+        ids = [self.inner[b] for b in data[:-1]]
+        ids.append(self.final[data[-1]])
+        if None in ids:  # letters that the vocabulary lacks are left out, as it has no unknown token
+            ids = [i for i in ids if i is not None]
+        n, pair = len(ids), self.pair.get
         if n < 2:
             return tuple(ids)
-        rank = lambda a, b: found[0] if (found := pair.get((ids[a], ids[b]))) else None
-        tree = RankTree([rank(i, i + 1) for i in range(n - 1)])
-        after, before, gone = list(range(1, n + 1)), list(range(-1, n - 1)), bytearray(n)
-        while (i := tree.best()) >= 0:
+        tree = RankTree([pair(a << 24 | b) for a, b in zip(ids, ids[1:], strict=False)])
+        after, before, put, root = list(range(1, n + 1)), list(range(-1, n - 1)), tree.put, tree.tree
+        while (top := root[1]) != _NONE:
+            i = top & 0xFFFFFFFF
             j = after[i]
-            ids[i] = pair[ids[i], ids[j]][1]
-            gone[j], after[i] = 1, after[j]
-            if j < n - 1:
-                tree.put(j, None)
-            if after[i] < n:
-                before[after[i]] = i
-                tree.put(i, rank(i, after[i]))
+            ids[i], ids[j] = top >> 32 & 0xFFFFFF, None
+            after[i] = k = after[j]
+            if k < n:
+                before[k] = i
+                put(j, None)
+                put(i, pair(ids[i] << 24 | ids[k]))
             else:
-                tree.put(i, None)
-            if before[i] >= 0:
-                tree.put(before[i], rank(before[i], i))
-        return tuple(x for x, out in zip(ids, gone, strict=True) if not out)
+                put(i, None)
+            if (h := before[i]) >= 0:
+                put(h, pair(ids[h] << 24 | ids[i]))
+        return tuple([x for x in ids if x is not None])
 
     def _plain(self, text: str) -> list[tuple[int, ...]]:
         # the library lower-cases letter by letter, so a final sigma is not special
