@@ -58,14 +58,14 @@ def low_bound(done: list[int], pending: list[int], measure: Measure, metric: Met
     return measure.of(spread, _fold(measure.reach, [*[F.col(f"d_{i}") for i in done], *[F.col(f"near_{i}") for i in pending]]))
 
 
-def compose(candidates: DataFrame, m: int, measure: Measure, metric: Metric, distinct_members: bool = False, counts: dict[int, int] | None = None) -> DataFrame:
+def compose(candidates: DataFrame, m: int, measure: Measure, metric: Metric, distinct_members: bool = False, counts: dict[int, int] | None = None, nearest: dict[int, float] | None = None) -> DataFrame:
     """All groups within their query's cutoff. candidates: query_id, cutoff, pos, object_id, x, y, d.
 
     Joins one position at a time, the smallest first, on the query and, where the measure bounds pairs, on grid
     cells of the pair limit's width, so that no nested loop is needed. Each step drops what its bound excludes.
+    counts and nearest: candidates and least distance of each position, where known (nearest: of a single query).
     """
     order = sorted(range(1, m + 1), key=lambda i: (counts or {}).get(i, 0))
-    nearest = candidates.groupBy("query_id").agg(*[F.min(F.when(F.col("pos") == i, F.col("d"))).alias(f"near_{i}") for i in range(1, m + 1)])
     scale = measure.spread_limit(1.0)
     gridded = scale < math.inf and m > 1
     rows = candidates
@@ -75,7 +75,12 @@ def compose(candidates: DataFrame, m: int, measure: Measure, metric: Metric, dis
         rows = rows.withColumns({"gx": at("x"), "gy": at("y")})
     first = order[0]
     keys = ["query_id"]
-    groups = member(first, rows, "query_id", "cutoff", *(["gx", "gy"] if gridded else [])).join(nearest, "query_id")
+    groups = member(first, rows, "query_id", "cutoff", *(["gx", "gy"] if gridded else []))
+    if nearest is not None:
+        groups = groups.withColumns({f"near_{i}": F.lit(nearest.get(i)).cast("double") for i in range(1, m + 1)})
+    elif m > 2:  # for two positions nothing is pending once they are joined
+        least = candidates.groupBy("query_id").agg(*[F.min(F.when(F.col("pos") == i, F.col("d"))).alias(f"near_{i}") for i in range(1, m + 1)])
+        groups = groups.join(least, "query_id")
     for n, pos in enumerate(order[1:], 1):
         side = member(pos, rows, "query_id", *(["gx", "gy"] if gridded else []))
         if gridded:

@@ -74,7 +74,7 @@ def candidates(bounded: DataFrame, rows: DataFrame, m: int, measure: Measure = D
     """
     factor = measure.radius_factor(m)
     radius = F.when((F.col("cutoff") < TOP) & F.lit(factor < math.inf), F.col("cutoff") * (factor if factor < math.inf else 1.0) * (1 + 1e-9) + SLACK)
-    asked = bounded.withColumn("r", radius).withColumn("level", F.coalesce(F.ceil(F.log2(F.greatest("r", F.lit(2.0**-30)))), F.lit(9999)).cast("int"))
+    asked = bounded.withColumn("r", radius).withColumn("level", F.when(F.col("r").isNull(), 9999).otherwise(F.ceil(F.log2(F.greatest("r", F.lit(2.0**-30))))).cast("int"))
     used = sorted(r["level"] for r in asked.select("level").distinct().collect())  # powers of two between the radii: a few dozen at most
     if len(used) > most_levels:
         raise ValueError("radii span too many powers of two")

@@ -101,8 +101,8 @@ def relational(points: DataFrame, q: tuple[float, float], sources: list[str], k:
     factor = measure.radius_factor(m)
     radius = cutoff * factor if factor < math.inf else math.inf
     near = within(positions(points, sources), q, radius, metric).withColumns({"query_id": F.lit(0).cast("bigint"), "cutoff": F.lit(cutoff)})
-    sizes = {r["pos"]: r["count"] for r in near.groupBy("pos").count().collect()}
-    groups = compose(near, m, measure, metric, distinct_members, sizes)
+    known = near.groupBy("pos").agg(F.count("*").alias("n"), F.min("d").alias("d")).collect()  # a row a source
+    groups = compose(near, m, measure, metric, distinct_members, {r["pos"]: r["n"] for r in known}, {r["pos"]: r["d"] for r in known})
     ids = [f"id_{i}" for i in range(1, m + 1)]
     best = groups.orderBy(F.round("dist", DIGITS), *ids).limit(k)
     return ranked_groups(best, m, k).drop("query_id")
@@ -249,7 +249,7 @@ def closest_groups(points: DataFrame, sources: list[str], k: int, metric: Metric
     only = Measure(("weighted", 1.0, 0.0))
     cutoff = min([relational_seed(rows, (r["x"], r["y"]), m, k, only, metric, sample) for r in some], default=math.inf)
     near = rows.withColumns({"query_id": F.lit(0).cast("bigint"), "cutoff": F.lit(cutoff), "d": F.lit(0.0)})
-    groups = compose(near, m, only, metric)
+    groups = compose(near, m, only, metric, nearest=dict.fromkeys(range(1, m + 1), 0.0))
     ids = [f"id_{i}" for i in range(1, m + 1)]
     return ranked_groups(groups.orderBy(F.round("dist", DIGITS), *ids).limit(k), m, k).drop("query_id", "reach")
 

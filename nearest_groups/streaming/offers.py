@@ -53,11 +53,13 @@ def sessions(offers: DataFrame, gap: str = "5 minutes", late: str | None = None)
     return rows.groupBy(F.session_window("ts", gap), "source").agg(F.count("*").alias("n")).select(F.col("session_window.start").alias("start"), F.col("session_window.end").alias("end"), "source", "n")
 
 
-def close_pairs(left: DataFrame, right: DataFrame, within: str = "10 minutes", late: str = "1 hour") -> DataFrame:
-    """Stream-stream join: offers of two sources close in time. Both watermarks bound the state."""
-    a = left.withWatermark("ts", late).select(F.col("event_id").alias("id_1"), F.col("ts").alias("ts_1"), F.col("x").alias("x_1"), F.col("y").alias("y_1"))
-    b = right.withWatermark("ts", late).select(F.col("event_id").alias("id_2"), F.col("ts").alias("ts_2"), F.col("x").alias("x_2"), F.col("y").alias("y_2"))
-    return a.join(b, F.expr(f"ts_2 >= ts_1 - INTERVAL {within} AND ts_2 <= ts_1 + INTERVAL {within}"))
+def close_pairs(left: DataFrame, right: DataFrame, minutes: int = 10, late: str = "1 hour") -> DataFrame:
+    """Stream-stream join: offers of two sources close in time. Time slices give the equality that such joins need,
+    and both watermarks bound the state."""
+    piece = lambda ts: F.floor(F.unix_seconds(ts) / (60 * minutes))
+    a = left.withWatermark("ts", late).select(F.col("event_id").alias("id_1"), F.col("ts").alias("ts_1"), F.col("x").alias("x_1"), F.col("y").alias("y_1"), F.explode(F.sequence(piece(F.col("ts")) - 1, piece(F.col("ts")) + 1)).alias("piece"))
+    b = right.withWatermark("ts", late).select(F.col("event_id").alias("id_2"), F.col("ts").alias("ts_2"), F.col("x").alias("x_2"), F.col("y").alias("y_2"), piece(F.col("ts")).alias("piece_2"))
+    return a.join(b, F.expr(f"piece = piece_2 AND ts_2 >= ts_1 - INTERVAL {minutes} MINUTES AND ts_2 <= ts_1 + INTERVAL {minutes} MINUTES")).drop("piece", "piece_2")
 
 
 class Board:
