@@ -86,13 +86,15 @@ class Measure:
             one = float(m) if self.reach == "avg" else math.inf
         return 2 * one if self.combine == "max" else one
 
-    def spread_limit(self, cutoff: float) -> float:
-        """Largest pair distance that a group within the cutoff can have; inf if the measure doesn't bound pairs."""
-        if self.spread not in ("max", "sum"):
-            return math.inf
+    def bounds_pairs(self) -> bool:
+        """Whether every pair of a group within a cutoff is within some distance."""
+        return self.spread in ("max", "sum") and not (isinstance(self.combine, tuple) and self.combine[1] == 0)
+
+    def spread_limit(self, cutoff, reach):
+        """Largest pair distance of a group within the cutoff whose reach is at least the given one. Columns or numbers."""
         if isinstance(self.combine, tuple):
-            return cutoff / self.combine[1] if self.combine[1] else math.inf
-        return cutoff
+            return (cutoff - self.combine[2] * reach) / self.combine[1]
+        return cutoff if self.combine == "max" else cutoff - reach
 
 
 DEFAULT = Measure()

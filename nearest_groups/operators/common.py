@@ -66,21 +66,22 @@ def compose(candidates: DataFrame, m: int, measure: Measure, metric: Metric, dis
     counts and nearest: candidates and least distance of each position, where known (nearest: of a single query).
     """
     order = sorted(range(1, m + 1), key=lambda i: (counts or {}).get(i, 0))
-    scale = measure.spread_limit(1.0)
-    gridded = scale < math.inf and m > 1
-    rows = candidates
+    near = [f"near_{i}" for i in range(1, m + 1)]
+    if nearest is not None:
+        rows = candidates.withColumns({f"near_{i}": F.lit(nearest.get(i)).cast("double") for i in range(1, m + 1)})
+    else:  # one row a query
+        least = candidates.groupBy("query_id").agg(*[F.min(F.when(F.col("pos") == i, F.col("d"))).alias(f"near_{i}") for i in range(1, m + 1)])
+        rows = candidates.join(least, "query_id")
+    gridded = measure.bounds_pairs() and m > 1
     if gridded:
-        width = F.when(F.col("cutoff") < F.lit(1e300), F.greatest(F.col("cutoff") * scale * (1 + 1e-9) + SLACK, F.lit(1e-12)))
+        # pairs of a group are no farther apart than the cutoff leaves beside the least reach that any group can have
+        limit = measure.spread_limit(F.col("cutoff"), _fold(measure.reach, [F.col(n) for n in near]))
+        width = F.when(F.col("cutoff") < F.lit(1e300), F.greatest(limit * (1 + 1e-9) + SLACK, F.lit(1e-12)))
         at = lambda c: F.coalesce(F.floor(F.col(c) / width), F.lit(0)).cast("bigint")
         rows = rows.withColumns({"gx": at("x"), "gy": at("y")})
     first = order[0]
     keys = ["query_id"]
-    groups = member(first, rows, "query_id", "cutoff", *(["gx", "gy"] if gridded else []))
-    if nearest is not None:
-        groups = groups.withColumns({f"near_{i}": F.lit(nearest.get(i)).cast("double") for i in range(1, m + 1)})
-    elif m > 2:  # for two positions nothing is pending once they are joined
-        least = candidates.groupBy("query_id").agg(*[F.min(F.when(F.col("pos") == i, F.col("d"))).alias(f"near_{i}") for i in range(1, m + 1)])
-        groups = groups.join(least, "query_id")
+    groups = member(first, rows, "query_id", "cutoff", *near, *(["gx", "gy"] if gridded else []))
     for n, pos in enumerate(order[1:], 1):
         side = member(pos, rows, "query_id", *(["gx", "gy"] if gridded else []))
         if gridded:

@@ -26,6 +26,7 @@ from nearest_groups.session import kept_table
 TOP = 1e300
 #: Candidate points that one query cell may bring to a kernel task.
 MAX_CELL_POINTS = 2_000_000
+MAX_DEPTH = 15
 
 
 def checked_queries(queries: DataFrame) -> DataFrame:
@@ -43,27 +44,54 @@ def _sample_pyramid(rows: DataFrame, size: int, depth: int) -> DataFrame:
     return out
 
 
-def cutoffs(queries: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int = 8) -> DataFrame:
-    """query_id, x, y, cutoff: an upper bound of each query's k-th distance; TOP where the samples make fewer than k groups."""
-    t = math.ceil(k ** (1 / m)) + 1
-    pyramid = _sample_pyramid(rows, 4 * t, depth)
-    finest = curves.zorder(F.col("x"), F.col("y"), depth)
-    asked = queries.withColumn("z", finest).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(depth)))).withColumn("cell", F.call_function("shiftright", F.col("z"), (2 * (depth - F.col("level"))).cast("int")))
-    met = asked.join(pyramid, ["level", "cell"]).where((F.col("n") >= t) | (F.col("level") == 0))
-    best = met.groupBy("query_id", "x", "y", "pos").agg(F.max_by("s", "level").alias("s"))
-    nearest = F.slice(F.array_sort(F.transform("s", lambda p: F.struct(metric.point(F.col("x"), F.col("y"), p["x"], p["y"]).alias("d"), p["x"].alias("x"), p["y"].alias("y")))), 1, t)
-    wide = best.withColumn("s", nearest).groupBy("query_id", "x", "y").agg(*[F.max(F.when(F.col("pos") == i, F.col("s"))).alias(f"s_{i}") for i in range(1, m + 1)])
+def sample_depth(rows: DataFrame, m: int, size: int) -> int:
+    """So many levels that a cell of the finest has about one sample's points."""
+    return min(MAX_DEPTH, max(1, math.ceil(math.log(max(1, rows.count() / m / size), 4))))
+
+
+def _kth_nearby(asked: DataFrame, pyramid: DataFrame, m: int, k: int, t: int, depth: int, measure: Measure, metric: Metric, distinct: bool) -> DataFrame:
+    """query_id, kth: k-th distance among the groups of samples around the place (px, py) of each query; null for fewer than k."""
+    finest = curves.zorder(F.col("px"), F.col("py"), depth)
+    spots = asked.withColumn("z", finest).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(depth)))).withColumn("cell", F.call_function("shiftright", F.col("z"), (2 * (depth - F.col("level"))).cast("int")))
+    met = spots.join(pyramid, ["level", "cell"]).where((F.col("n") >= t) | (F.col("level") == 0))
+    best = met.groupBy("query_id", "x", "y", "px", "py", "pos").agg(F.max_by("s", "level").alias("s"))
+    at = lambda p, x, y: metric.point(F.col(x), F.col(y), p["x"], p["y"])
+    nearest = F.slice(F.array_sort(F.transform("s", lambda p: F.struct(at(p, "px", "py").alias("there"), at(p, "x", "y").alias("d"), p["x"].alias("x"), p["y"].alias("y"), p["object_id"].alias("id")))), 1, t)
+    wide = best.withColumn("s", nearest).groupBy("query_id").agg(*[F.max(F.when(F.col("pos") == i, F.col("s"))).alias(f"s_{i}") for i in range(1, m + 1)])
     for i in range(1, m + 1):
         wide = wide.withColumn(f"e_{i}", F.explode_outer(f"s_{i}")).drop(f"s_{i}")
-        wide = wide.withColumns({f"x_{i}": F.col(f"e_{i}.x"), f"y_{i}": F.col(f"e_{i}.y"), f"d_{i}": F.col(f"e_{i}.d")}).drop(f"e_{i}")
+        wide = wide.withColumns({f"x_{i}": F.col(f"e_{i}.x"), f"y_{i}": F.col(f"e_{i}.y"), f"d_{i}": F.col(f"e_{i}.d"), f"id_{i}": F.col(f"e_{i}.id")}).drop(f"e_{i}")
     spread, reach = spread_and_reach(m, measure, metric)
     missing = F.lit(False)
     for i in range(1, m + 1):
         missing = missing | F.col(f"d_{i}").isNull()
+        for j in range(1, i if distinct else 1):
+            missing = missing | (F.col(f"id_{i}") == F.col(f"id_{j}"))
     dist = F.when(missing, F.lit(None)).otherwise(measure.of(spread, reach))
-    kth = wide.withColumn("dist", dist).groupBy("query_id", "x", "y").agg(F.get(F.sort_array(F.collect_list("dist")), k - 1).alias("kth"))  # t^m values at most
-    seeded = kth.select("query_id", F.coalesce("kth", F.lit(TOP)).alias("cutoff"))
-    return queries.join(seeded, "query_id", "left").withColumn("cutoff", F.coalesce("cutoff", F.lit(TOP)))
+    return wide.withColumn("dist", dist).groupBy("query_id").agg(F.get(F.sort_array(F.collect_list("dist")), k - 1).alias("kth"))  # t^m values at most
+
+
+def cutoffs(queries: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False) -> DataFrame:
+    """query_id, x, y, cutoff: an upper bound of each query's k-th distance; TOP where the samples make fewer than k groups."""
+    t = math.ceil(k ** (1 / m)) + (m if distinct else 1)
+    depth = depth or sample_depth(rows, m, 4 * t)
+    found = _kth_nearby(queries.withColumns({"px": F.col("x"), "py": F.col("y")}), _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct)
+    return queries.join(found, "query_id", "left").select("query_id", "x", "y", F.coalesce("kth", F.lit(TOP)).alias("cutoff"))
+
+
+def closer(bounded: DataFrame, near: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False) -> DataFrame:
+    """Candidates under better cutoffs: groups around each query's nearest candidate bound the k-th distance too.
+
+    Samples around the query alone are far apart where points are sparse; around a point there are others.
+    """
+    t = math.ceil(k ** (1 / m)) + (m if distinct else 1)
+    depth = depth or sample_depth(rows, m, 4 * t)
+    place = near.groupBy("query_id").agg(F.min_by(F.struct("x", "y"), F.struct("d", "object_id", "pos")).alias("p"))
+    asked = bounded.select("query_id", "x", "y").join(place, "query_id").select("query_id", "x", "y", F.col("p.x").alias("px"), F.col("p.y").alias("py"))
+    found = _kth_nearby(asked, _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct).select("query_id", F.coalesce("kth", F.lit(TOP)).alias("kth"))
+    factor = measure.radius_factor(m)
+    better = near.join(found, "query_id").withColumn("cutoff", F.least("cutoff", "kth")).drop("kth")
+    return better if factor == math.inf else better.where((F.col("cutoff") >= TOP) | (F.col("d") <= F.col("cutoff") * factor * (1 + 1e-9) + SLACK))
 
 
 def candidates(bounded: DataFrame, rows: DataFrame, m: int, measure: Measure = DEFAULT, metric: Metric = L2, most_levels: int = 40) -> DataFrame:
@@ -88,13 +116,14 @@ def candidates(bounded: DataFrame, rows: DataFrame, m: int, measure: Measure = D
     return met.where(F.col("r").isNull() | (F.col("d") <= F.col("r"))).select("query_id", "cutoff", "pos", "object_id", "x", "y", "d")
 
 
-def relational(queries: DataFrame, points: DataFrame, sources: list[str], k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int = 8, distinct_members: bool = False) -> DataFrame:
+def relational(queries: DataFrame, points: DataFrame, sources: list[str], k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct_members: bool = False) -> DataFrame:
     """The default: joins only, top k by a window that Catalyst limits before and after the shuffle."""
     m = checked(sources, k)
     rows = kept_table(positions(points, sources))
-    # a few more groups bound the k-th distance when members must differ
-    bounded = kept_table(cutoffs(checked_queries(queries), rows, m, k + (k + m if distinct_members else 0), measure, metric, depth))
+    bounded = kept_table(cutoffs(checked_queries(queries), rows, m, k, measure, metric, depth, distinct_members))
     near = kept_table(candidates(bounded, rows, m, measure, metric))
+    if m > 1:
+        near = kept_table(closer(bounded, near, rows, m, k, measure, metric, depth, distinct_members))
     sizes = {r["pos"]: r["count"] for r in near.groupBy("pos").count().collect()}
     return ranked_groups(compose(near, m, measure, metric, distinct_members, sizes), m, k)
 
@@ -131,7 +160,7 @@ def cells_by_limits(queries: DataFrame, max_area: float, max_num: int, order: in
 
 def grouped(
     queries: DataFrame, points: DataFrame, sources: list[str], k: int, method: str = "best_first", cell_cap: int | str = 8, how: str = "tiles", max_area: float = 0.01,
-    measure: Measure = DEFAULT, metric: Metric = L2, leaf_cap: int | None = None, order: int = 16, depth: int = 8, everything: bool = False, **options,
+    measure: Measure = DEFAULT, metric: Metric = L2, leaf_cap: int | None = None, order: int = 16, depth: int | None = None, everything: bool = False, **options,
 ) -> tuple[DataFrame, DataFrame]:
     """Rows, and counters (cell_id, name, value): one search for each cell of queries.
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,6 +15,7 @@ from nearest_groups.functions.measures import DEFAULT, Measure
 from nearest_groups.index import build, keyword_tree
 from nearest_groups.operators import join, search
 from nearest_groups.plans import cost
+from nearest_groups.session import kept_table, shared_folder
 from nearest_groups.sources import views as V
 from nearest_groups.streaming import offers as S
 
@@ -142,7 +143,7 @@ def keyword_bitmaps(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def index_invariants(spark: SparkSession, sf: str) -> DataFrame:
-    indexed = search.kept_table(build.pack_curve(V.customer_points(spark, sf), 10))
+    indexed = kept_table(build.pack_curve(V.customer_points(spark, sf), 10))
     return build.check(indexed, build.levels(build.leaf_directory(indexed), 10), 10)
 
 
@@ -171,7 +172,7 @@ def ngj_keywords(query_rank: int, ranks: tuple[int, int], k: int = 3) -> Query:
     """Queries: the documents of one word; sources: two others. Words are named by their frequency rank."""
 
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        posted = search.kept_table(V.postings(V.read(spark, sf, "documents")))
+        posted = kept_table(V.postings(V.read(spark, sf, "documents")))
         top = posted.groupBy("word").agg(F.count("*").alias("df")).orderBy(F.desc("df"), "word").limit(max(query_rank, *ranks)).select("word").collect()
         words = [top[r - 1]["word"] for r in ranks]
         queries = posted.where(F.col("word") == top[query_rank - 1]["word"]).select(F.col("doc_id").alias("query_id"), "x", "y")
@@ -192,12 +193,12 @@ def cost_model_sweep(spark: SparkSession, sf: str) -> DataFrame:
 def optimal_access(spark: SparkSession, sf: str) -> DataFrame:
     points = V.customer_points(spark, sf)
     best = nearest_groups(points, CENTRE, SEGMENTS[:2], 10).agg(F.max("dist")).first()[0]
-    return search.optimal(search.kept_table(build.pack_curve(points, 10)), CENTRE, SEGMENTS[:2], best)
+    return search.optimal(kept_table(build.pack_curve(points, 10)), CENTRE, SEGMENTS[:2], best)
 
 
 def search_counters(spark: SparkSession, sf: str) -> DataFrame:
     """Counters of both tree searches over whole trees, for two and three sources."""
-    points, out = search.kept_table(V.customer_points(spark, sf)), None
+    points, out = kept_table(V.customer_points(spark, sf)), None
     for m in (2, 3):
         for method in ("best_first", "curve"):
             _, counted = nearest_groups(points, CENTRE, SEGMENTS[:m], 10, method, counters=True, everything=True)
@@ -208,7 +209,7 @@ def search_counters(spark: SparkSession, sf: str) -> DataFrame:
 
 def cost_vs_measured(spark: SparkSession, sf: str) -> DataFrame:
     """Model at both ends of the cutoff range beside what the curve search counted, k = 1."""
-    points = search.kept_table(V.customer_points(spark, sf))
+    points = kept_table(V.customer_points(spark, sf))
     shape = cost.profile(build.leaf_directory(build.pack_curve(points, 10))).where(F.col("source").isin(SEGMENTS)).agg(F.avg("n").alias("n"), F.avg("sigma").alias("sigma"), F.avg("c_avg").alias("c_avg"))
     out = None
     for m in (2, 3):
@@ -223,8 +224,8 @@ def cost_vs_measured(spark: SparkSession, sf: str) -> DataFrame:
 
 def recall_printed_bound(spark: SparkSession, sf: str) -> DataFrame:
     """Recall of best-first when sets in the making are bounded by their chosen members alone, three sources, small leaves."""
-    points = search.kept_table(V.customer_points(spark, sf))
-    exact = search.kept_table(nearest_groups(points, CENTRE, SEGMENTS, 10))
+    points = kept_table(V.customer_points(spark, sf))
+    exact = kept_table(nearest_groups(points, CENTRE, SEGMENTS, 10))
     out = None
     for mode in ("as_printed", "completed"):
         got = nearest_groups(points, CENTRE, SEGMENTS, 10, "best_first", leaf_cap=1, fanout=4, partial_bound=mode)
@@ -234,8 +235,8 @@ def recall_printed_bound(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def recall_exact_modes(spark: SparkSession, sf: str) -> DataFrame:
-    points = search.kept_table(V.order_points(spark, sf))
-    exact = search.kept_table(search.exhaustive(points, CENTRE, URGENT, 10))
+    points = kept_table(V.order_points(spark, sf))
+    exact = kept_table(search.exhaustive(points, CENTRE, URGENT, 10))
     out = None
     for method in ("relational", "best_first", "curve", "waves"):
         rows = cost.recall(nearest_groups(points, CENTRE, URGENT, 10, method), exact, ["id_1", "id_2"]).select(F.lit(method).alias("method"), "found", "wanted", "recall")
@@ -299,10 +300,8 @@ def _ntz(df: DataFrame) -> DataFrame:
 
 def stream_equals_batch(spark: SparkSession, sf: str) -> DataFrame:
     """The board after all batches of the event stream against one batch join: rows of each, and rows that differ."""
-    from nearest_groups.session import kept_table
-
     queries, sources, k = V.supplier_queries(spark, sf), ["view", "purchase"], 3
-    folder = f"{_stream_folder(spark)}/events"
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     kept = V.read(spark, sf, "events")
     kept.repartitionByRange(2, "ts").write.mode("overwrite").parquet(folder)
     board = S.run_board(spark, folder, queries, sources, k, f"{folder}-checkpoint")
@@ -313,13 +312,6 @@ def stream_equals_batch(spark: SparkSession, sf: str) -> DataFrame:
     return sizes.crossJoin(differ)
 
 
-def _stream_folder(spark: SparkSession) -> str:
-    import uuid
-
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="ng-stream-")
-    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
-
-
 MEASURES = {
     "group_distance_default": DEFAULT,
     "group_distance_sum_spread": Measure("sum", "sum", "min"),

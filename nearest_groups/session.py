@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -16,13 +17,30 @@ def session(master: str = "local[8]", partitions: int = 8, **conf: str) -> Spark
     return builder.getOrCreate()
 
 
+_own: dict[str, str] = {}
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the cluster shares, spark.checkpoint.dir; a temporary one where it is unset, as in tests."""
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found:
+        found = _own.setdefault(spark.sparkContext.applicationId, "") or "file://" + tempfile.mkdtemp(prefix="ng-shared-")
+        _own[spark.sparkContext.applicationId] = found
+    return found.rstrip("/")
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    try:
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    except Exception:  # noqa: BLE001  the session may be gone by now
+        pass
+
+
 def kept_table(df: DataFrame) -> DataFrame:
-    """df written to the folder that the cluster shares (spark.checkpoint.dir) and read again: short lineage, safe from lost executors."""
+    """df written to the shared folder and read again: short lineage, safe from lost executors. Gone when the driver ends."""
     spark = df.sparkSession
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = "file://" + tempfile.mkdtemp(prefix="ng-shared-")
-        spark.conf.set("spark.checkpoint.dir", folder)
-    path, schema = f"{folder.rstrip('/')}/ng-{uuid.uuid4().hex}", df.schema
+    path, schema = f"{shared_folder(spark)}/ng-{uuid.uuid4().hex}", df.schema
     df.write.parquet(path)
+    atexit.register(_delete, spark, path)
     return spark.read.schema(schema).parquet(path)
