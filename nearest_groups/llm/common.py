@@ -56,6 +56,17 @@ def written(df: DataFrame, **options: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def bounded_sample(df: DataFrame, most: int, total: int) -> DataFrame:
+    """At most `most` rows of a table of `total` rows, by chance but the same each time: those of least hash.
+
+    A hash range of about twice as many rows is cut out first, so that tasks hand on a few rows each.
+    """
+    share = min(1.0, (2 * most + 1000) / max(1, total))
+    key = F.xxhash64(*df.columns)
+    part = df if share == 1.0 else df.where(F.pmod(key, F.lit(1 << 30)) < int(share * (1 << 30)))
+    return part.orderBy(F.pmod(key, F.lit(1 << 30)), key).limit(most)
+
+
 #: Rows of whole texts that one Arrow batch brings to Python, and that one step works on.
 BATCH_ROWS, STEP_ROWS = 1000, 250
 

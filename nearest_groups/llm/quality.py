@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearest_groups.llm import linear
-from nearest_groups.llm.common import arrow_map, text_of
+from nearest_groups.llm.common import arrow_map, bounded_sample, text_of
 
 JUNK, FINE, SILENT = 1, 0, 2
 LABELLERS = ("odd_signs", "shouting", "stutter", "few_words", "doubled_signs", "bare_signs")
@@ -142,7 +142,7 @@ def train(docs: DataFrame, fit_rows: int = 10_000) -> dict:
     counted = _looked(docs).groupBy("pattern").count().collect()  # at most 3^6 rows
     patterns = {tuple(map(int, r["pattern"])): r["count"] for r in counted}
     prior, shares, post = label_model(patterns)
-    sample = docs.select(text_of().alias("text")).orderBy(F.xxhash64("text")).limit(fit_rows)
+    sample = bounded_sample(docs, fit_rows, sum(patterns.values())).select(text_of().alias("text"))
 
     def make():
         facts = WordFacts()
