@@ -329,3 +329,15 @@ def test_toxicity_learns_rare_forms(spark):
     bare = toxicity.train(toxicity.labelled(docs, table.where("toxic = 0")))
     assert {x["score"] for x in toxicity.score(docs, bare).collect()} == {0.0}
     assert toxicity.score(empty(spark), model).count() == 0
+
+
+def test_toxicity_counts_the_fold_of_the_curve_too(spark):
+    fold = lambda i: __import__("zlib").crc32(str(i).encode()) % 5
+    data, labels = [], []
+    for i in range(600):
+        bad = i % 4 == 0
+        mark = "grubster" if i % 8 else "quolmish" if fold(i) == 1 else ""
+        data.append((i, prose(2000 + i, 40) + (f" {mark} {mark}" if bad else ""), "en", "s", 1))
+        labels.append((i, int(bad)))
+    model = toxicity.train(toxicity.labelled(frame(spark, data), spark.createDataFrame(labels, "doc_id bigint, toxic int")))
+    assert model.curve is not None and model.ratio("quolmish") > model.ratio("unheard") + 0.5
