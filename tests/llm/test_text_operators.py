@@ -341,3 +341,11 @@ def test_toxicity_counts_the_fold_of_the_curve_too(spark):
         labels.append((i, int(bad)))
     model = toxicity.train(toxicity.labelled(frame(spark, data), spark.createDataFrame(labels, "doc_id bigint, toxic int")))
     assert model.curve is not None and model.ratio("quolmish") > model.ratio("unheard") + 0.5
+
+
+def test_toxicity_words_keep_their_own_counts(spark):
+    """As many words as a table of 2^20 places would mix up: each known word has the ratio of its own counts."""
+    plain = spark.range(300_000).selectExpr("concat('w', substring(md5(cast(id as string)), 1, 12)) as word", "1L as n0", "0L as n1")
+    hot = spark.range(3_000).selectExpr("concat('v', substring(md5(cast(id as string)), 1, 12)) as word", "0L as n0", "400L as n1")
+    model = toxicity.Model(plain.union(hot))
+    assert max(model.ratio(r["word"]) for r in plain.collect()) < 0 < min(model.ratio(r["word"]) for r in hot.collect())
