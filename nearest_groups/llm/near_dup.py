@@ -5,7 +5,8 @@
 2. The forest has several trees. A tree orders the signatures by its own sequence of minima. Documents that
    share a prefix are a region; the depth adapts to it: a region of few rows is used at the least depth, larger
    ones are split by the next minima. In each region every document meets its neighbours of longest common
-   prefix in the tree's order and the region's head, so the candidates are linear in the documents.
+   prefix in the tree's order and the region's head, so the candidates are linear in the documents. Rows of regions
+   that were split meet in further trees too, whose regions take part in steps 3 and 4 by their heads.
 3. Candidates are confirmed on the full shingle sets, recomputed from the whole texts.
 4. Confirmed links join classes into components. Small regions that still hold rows of different components then
    offer all pairs across components, so that no pair goes unseen just because others stood between its rows. In
@@ -37,6 +38,8 @@ TREES, DEPTHS = 20, (4, 5, 6)
 HASHES = TREES * 4
 #: A region of more rows than this is split by one more minimum, down to the last depth.
 REGION_ROWS = 32
+#: Trees of last depth that only rows of crowds use: each round deals all minima out to trees, disjoint within it.
+ROUNDS = 5
 NEIGHBOURS = 2
 CHUNK_ROWS = 1024
 BLOCK_ROWS = 400
@@ -52,6 +55,8 @@ def _mix(z: np.ndarray) -> np.ndarray:
 
 _SEEDS = _mix(np.arange(1, HASHES + 1, dtype=np.uint64) * _STEP)
 _ODD = _SEEDS | np.uint64(1)
+_rng = np.random.default_rng(1)
+_MORE = np.concatenate([_rng.permutation(HASHES)[: HASHES // DEPTHS[-1] * DEPTHS[-1]].reshape(-1, DEPTHS[-1]) for _ in range(ROUNDS)])
 
 
 class WordHashes(dict):
@@ -106,6 +111,14 @@ def tree_keys(m: np.ndarray) -> np.ndarray:
     return np.stack(out, 1)
 
 
+def crowd_keys(m: np.ndarray) -> np.ndarray:
+    """Keys of the trees for crowds, of last depth alone."""
+    key = np.arange(len(_MORE), dtype=np.uint64) + np.uint64(TREES + 1)
+    for level in range(DEPTHS[-1]):
+        key = _mix(key * _M1 + m[_MORE[:, level]])
+    return key >> np.uint64(1)
+
+
 def _signed(words_each: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -117,7 +130,8 @@ def _signed(words_each: int):
                     s = shingles(t, words_each, hashes)
                     sizes.append(len(s))
                     names.append(xxhash.xxh128_digest(s.tobytes()) if len(s) else None)
-                    keys.append(tree_keys(minima(s)).ravel().astype(np.int64) if len(s) else None)
+                    m = minima(s) if len(s) else None
+                    keys.append(np.concatenate([tree_keys(m).ravel(), crowd_keys(m)]).astype(np.int64) if len(s) else None)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(names, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["id", "n_shingles", "set_name", "keys"])
 
     return run
@@ -185,11 +199,19 @@ def near_classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def _regions(signatures: DataFrame) -> DataFrame:
-    """(region, n, deeper keys, id, chunk): each row once a tree, in its region of adaptive depth, if that has other rows."""
+    """(region, n, deeper keys, id, extra, chunk): each row once a tree, in its region of adaptive depth, if that has other rows.
+
+    A region of more than REGION_ROWS rows at the least depth is split, and a pair can be parted there; so its rows meet in
+    more trees of last depth (extra), which miss a pair as seldom as all trees do at the least depth.
+    """
     n = len(DEPTHS)
     rows = signatures.select("id", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(TREES - 1)), lambda t: F.slice("keys", t * n + 1, n))).alias("tree", "k"))
     rows = rows.select("id", *[F.col("k")[i].alias(f"k{i}") for i in range(n)])
-    rows = rows.join(rows.groupBy("k0").agg(F.count("*").alias("n0")).where("n0 > 1"), "k0")
+    rows = written(rows.join(rows.groupBy("k0").agg(F.count("*").alias("n0")).where("n0 > 1"), "k0"))
+    crowded = rows.where(f"n0 > {REGION_ROWS}").select("id").distinct()
+    more = signatures.join(crowded, "id", "left_semi").select("id", F.explode(F.slice("keys", TREES * n + 1, len(_MORE))).alias("region"))
+    more = more.join(more.groupBy("region").agg(F.count("*").alias("n")).where("n > 1"), "region")
+    more = more.select("region", "n", *[F.col("region").alias(f"k{i}") for i in range(1, n)], "id", F.lit(True).alias("extra"))
     for i in range(1, n):
         deep = rows.where(f"n0 > {REGION_ROWS}").groupBy(f"k{i}").agg(F.count("*").alias(f"n{i}"))
         rows = rows.join(deep, f"k{i}", "left")
@@ -197,7 +219,8 @@ def _regions(signatures: DataFrame) -> DataFrame:
     for i in range(1, n):
         use = F.lit(True) if i == n - 1 else F.col(f"n{i}") <= REGION_ROWS
         region, size = region.when(use, F.col(f"k{i}")), size.when(use, F.col(f"n{i}"))
-    rows = rows.select(region.alias("region"), size.alias("n"), *[f"k{i}" for i in range(1, n)], "id").where("n > 1")
+    rows = rows.select(region.alias("region"), size.alias("n"), *[f"k{i}" for i in range(1, n)], "id", F.lit(False).alias("extra")).where("n > 1")
+    rows = rows.unionByName(more)
     chunk = F.when(F.col("n") > 2 * CHUNK_ROWS, F.pmod(F.xxhash64("id"), F.floor(F.col("n") / CHUNK_ROWS))).otherwise(F.lit(0))
     return rows.withColumn("chunk", chunk.cast("bigint"))
 
@@ -258,7 +281,7 @@ def _links(docs: DataFrame, regions: DataFrame, words_each: int, percent: int) -
     """Confirmed links, enough to connect all rows that linked pairs of one region connect."""
     texts = written(docs.join(regions.select("id").distinct().hint("shuffle_hash"), "id", "left_semi"))
     order = Window.partitionBy("region", "chunk").orderBy(*[f"k{i}" for i in range(1, len(DEPTHS))], "id")
-    near = regions.select("id", *[F.lag("id", i).over(order).alias(f"b{i}") for i in range(1, NEIGHBOURS + 1)])
+    near = regions.where("not extra").select("id", *[F.lag("id", i).over(order).alias(f"b{i}") for i in range(1, NEIGHBOURS + 1)])
     near = near.select("id", F.explode(F.array(*[f"b{i}" for i in range(1, NEIGHBOURS + 1)])).alias("b"))
     weights = regions.groupBy("id").agg(F.sum("n").alias("weight"))
     hubs = written(regions.join(weights, "id").groupBy("region").agg(F.max(F.struct("weight", (-F.col("id")).alias("minus"))).alias("top"), F.max("n").alias("n")).select("region", (-F.col("top.minus")).alias("hub"), (F.col("n") > REGION_ROWS).alias("large")))

@@ -3,6 +3,7 @@ import random
 import re
 from collections import Counter
 
+import numpy as np
 import pytest
 from tests.llm.helpers import SCHEMA, frame, prose, rows, sha
 
@@ -349,3 +350,19 @@ def test_toxicity_words_keep_their_own_counts(spark):
     hot = spark.range(3_000).selectExpr("concat('v', substring(md5(cast(id as string)), 1, 12)) as word", "0L as n0", "400L as n1")
     model = toxicity.Model(plain.union(hot))
     assert max(model.ratio(r["word"]) for r in plain.collect()) < 0 < min(model.ratio(r["word"]) for r in hot.collect())
+
+
+def test_crowds_part_no_pair_more_often_than_small_regions(spark, monkeypatch):
+    """300 pairs that share 56 of 80 minima, once in small regions and once in regions that are split to the last depth."""
+    r = np.random.default_rng(3)
+    data = []
+    for pair in range(300):
+        m = r.integers(1, 1 << 32, near_dup.HASHES, np.uint64)
+        other = m.copy()
+        other[r.permutation(near_dup.HASHES)[:24]] = r.integers(1, 1 << 32, 24, np.uint64)
+        data += [(2 * pair + i, np.concatenate([near_dup.tree_keys(x).ravel(), near_dup.crowd_keys(x)]).astype(np.int64).tolist()) for i, x in enumerate((m, other))]
+    signatures = spark.createDataFrame(data, "id bigint, keys array<bigint>")
+    met = lambda: {x["id"] // 2 for x in near_dup._regions(signatures).select("id").collect()}
+    small = met()
+    monkeypatch.setattr(near_dup, "REGION_ROWS", 1)
+    assert len(small) >= 295 and len(small - met()) <= 1
