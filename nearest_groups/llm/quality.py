@@ -38,21 +38,30 @@ def shape(word: str) -> str:
     return "".join(k if len(list(run)) == 1 or k in "Xx9" else k + "+" for k, run in groupby(kinds))
 
 
+#: A word's signs, capitals and letters have this many bits each in its facts.
+WIDTH = 18
+MASK = (1 << WIDTH) - 1
+
+
+def facts_of(word: str) -> tuple[int, bool, bool, int, int, int]:
+    """Shape bucket, bare signs only, doubled sign, signs, capitals, letters of the whole word."""
+    bucket = crc32(shape(word)[:12].encode()) % BUCKETS
+    return bucket, not any(map(str.isalnum, word)), bool(_double.search(word)), len(_signs.findall(word)), sum(map(str.isupper, word)), sum(map(str.isalpha, word))
+
+
 class WordFacts(dict):
-    """word -> its facts packed in one number: shape bucket, bare signs only, doubled sign, signs, capitals, letters."""
+    """word -> its facts packed in one number; -1 for a word that may be too long for that."""
 
     def __missing__(self, word: str) -> int:
         if len(self) >= CACHE_WORDS:
             self.clear()
+        if len(word) > MASK:
+            return -1
         if word.isalpha() and word.islower():
-            self[word] = found = _PLAIN | min(len(word), 63) << 19
+            self[word] = found = _PLAIN | len(word) << 9 + 2 * WIDTH
             return found
-        letters = min(63, sum(map(str.isalpha, word)))
-        capitals = min(63, sum(map(str.isupper, word)))
-        signs = min(15, len(_signs.findall(word)))
-        bare = not any(map(str.isalnum, word))
-        bucket = crc32(shape(word[:24])[:12].encode()) % BUCKETS
-        self[word] = found = bucket | bare << 7 | bool(_double.search(word)) << 8 | signs << 9 | capitals << 13 | letters << 19
+        bucket, bare, doubled, signs, capitals, letters = facts_of(word)
+        self[word] = found = bucket | bare << 7 | doubled << 8 | signs << 9 | capitals << 9 + WIDTH | letters << 9 + 2 * WIDTH
         return found
 
 
@@ -69,13 +78,19 @@ def look(text: str, facts: WordFacts) -> tuple[np.ndarray, tuple[float, ...], in
     if not n:
         return np.zeros(BUCKETS), (0.0, 0.0, 0.0, 1.0, 0.0, 0.0), 0
     got = np.fromiter(map(facts.__getitem__, words), np.int64, n)
-    letters = int((got >> 19).sum())
+    long = [facts_of(w) for w, x in zip(words, got.tolist(), strict=True) if x < 0] if got.min() < 0 else []
+    got = got[got >= 0] if long else got
+    more = np.array(long, np.int64).reshape(-1, 6).sum(0)
+    total = lambda shift, mask, i: int((got >> shift & mask).sum()) + int(more[i])
+    letters, capitals = total(9 + 2 * WIDTH, MASK, 5), total(9 + WIDTH, MASK, 4)
     repeats = sum(map(str.__eq__, words, words[1:])) / n
     bars = words.count("|")
     distinct = (len(set(words)) - bool(bars)) / max(1, n - bars) ** 0.9
-    share = lambda shift, mask: float((got >> shift & mask).sum()) / n
-    measures = (share(9, 15), float((got >> 13 & 63).sum()) / max(1, letters), repeats, distinct, share(8, 1), share(7, 1))
-    return np.bincount(got & 127, minlength=BUCKETS) / n, measures, n
+    measures = (total(9, MASK, 3) / n, capitals / max(1, letters), repeats, distinct, total(8, 1, 2) / n, total(7, 1, 1) / n)
+    shapes = np.bincount(got & 127, minlength=BUCKETS)
+    if long:
+        shapes = shapes + np.bincount([x[0] for x in long], minlength=BUCKETS)
+    return shapes / n, measures, n
 
 
 def votes(m: tuple[float, ...], n_words: int) -> tuple[int, ...]:
@@ -137,7 +152,7 @@ def _looked(docs: DataFrame) -> DataFrame:
     return arrow_map(docs.select(text_of().alias("text")), make, "pattern string")
 
 
-def train(docs: DataFrame, fit_rows: int = 10_000) -> dict:
+def train(docs: DataFrame, fit_rows: int = 20_000) -> dict:
     """The label model over all documents, then the scorer on the posterior labels of a bounded sample."""
     counted = _looked(docs).groupBy("pattern").count().collect()  # at most 3^6 rows
     patterns = {tuple(map(int, r["pattern"])): r["count"] for r in counted}
@@ -197,6 +212,6 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
     return arrow_map(docs, make, f"{schema}, quality double")
 
 
-def keep_fine(docs: DataFrame, threshold: float = 0.5, fit_rows: int = 10_000) -> DataFrame:
+def keep_fine(docs: DataFrame, threshold: float = 0.5, fit_rows: int = 20_000) -> DataFrame:
     """The documents whose score is at least the threshold, with all their columns."""
     return score(docs, train(docs, fit_rows)).where(F.col("quality") >= threshold).drop("quality")

@@ -366,3 +366,20 @@ def test_crowds_part_no_pair_more_often_than_small_regions(spark, monkeypatch):
     small = met()
     monkeypatch.setattr(near_dup, "REGION_ROWS", 1)
     assert len(small) >= 295 and len(small - met()) <= 1
+
+
+@pytest.mark.parametrize("size", [3_000, 300_000])
+def test_quality_reads_long_words_whole(size):
+    facts, plain = quality.WordFacts(), ["word"] * 100
+    _, signs, n = quality.look(" ".join([*plain, "#" * size]), facts)
+    assert n == 101 and signs[0] == size / 101 and quality.votes(signs, n)[0] == quality.JUNK
+    _, capitals, n = quality.look(" ".join([*plain, "A" * size]), facts)
+    assert capitals[1] == size / (size + 400) and quality.votes(capitals, n)[1] == (quality.JUNK if size > 400 else quality.FINE)
+    shapes, _, _ = quality.look("x" * size + "#a", facts)
+    assert shapes.sum() == 1 and shapes[quality.facts_of("x" * size + "#a")[0]] == 1
+
+
+def test_quality_is_fitted_on_twenty_thousand_documents():
+    import inspect
+
+    assert {inspect.signature(f).parameters["fit_rows"].default for f in (quality.train, quality.keep_fine)} == {20_000}
