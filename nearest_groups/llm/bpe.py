@@ -5,16 +5,20 @@ symbol, the root the smallest (rank, position): the leftmost pair of lowest rank
 (the pair before, the merged pair, the symbol that went), each in logarithmic time, so a pre-token of n symbols
 costs O(n log n) however long it is. Merging ends when the root holds no rank.
 
-Cases: null text counts as empty and gives no ids; special-token strings in a text become their ids, as in the
+Letters and numbers of the split pattern are the library's: what the `regex` module counts beside them (STRANGE) is taken
+out of its classes. Words are remembered up to CACHE_BYTES for each Python worker, however
+long they are; encoding and decoding share one worker and one vocabulary.
+
+Cases: very long texts and words are encoded whole, one text at a time; null text counts as empty and gives no ids; special-token strings in a text become their ids, as in the
 library; repeated rows give repeated results; extra columns are ignored; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
 import json
+import re
 import unicodedata
 from collections.abc import Callable
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -25,8 +29,8 @@ from pyspark.sql import functions as F
 from nearest_groups.llm.common import arrow_map, text_of
 
 _NONE = 1 << 100
-#: Distinct words remembered by a Python worker (and as many older ones); more only take longer.
-CACHE_WORDS = 350_000
+#: Memory for remembered words in a Python worker; less only takes longer. ENTRY_BYTES: what a dict entry takes beside the word and its ids.
+CACHE_BYTES, ENTRY_BYTES = 96 << 20, 200
 
 
 class RankTree:
@@ -69,20 +73,42 @@ def byte_letters() -> list[str]:
     return [letters[b] for b in range(256)]
 
 
+# Ranges of code points that the `regex` module counts as letters or numbers and the library does not.
+STRANGE = (
+    (0x558, 0x558), (0x58B, 0x58C), (0x88F, 0x88F), (0xC5C, 0xC5C), (0xCDC, 0xCDC), (0x208F, 0x208F), (0x209D, 0x209F), (0xA7CE, 0xA7CF),
+    (0xA7D2, 0xA7D2), (0xA7D4, 0xA7D4), (0xA7DD, 0xA7DD), (0xA7E2, 0xA7E2), (0xA7F1, 0xA7F1), (0xAB6C, 0xAB6D), (0x107BB, 0x107BF),
+    (0x10940, 0x10959), (0x10EC5, 0x10EC7), (0x10ED9, 0x10EEE), (0x11B0A, 0x11B0A), (0x11DB0, 0x11DDB), (0x11DE0, 0x11DE9), (0x11DF1, 0x11DF1),
+    (0x1246F, 0x1246F), (0x12475, 0x1247F), (0x12550, 0x12686), (0x16EA0, 0x16EB8), (0x16EBB, 0x16ED3), (0x16FF2, 0x16FF6), (0x187F8, 0x187FF),
+    (0x18CD6, 0x18CDA), (0x18D09, 0x18D20), (0x18D80, 0x18DF2), (0x18E00, 0x19191), (0x191A0, 0x191D2), (0x1B123, 0x1B128), (0x1B168, 0x1B168),
+    (0x1D6A6, 0x1D6A6), (0x1DF1F, 0x1DF24), (0x1DF2B, 0x1DF81), (0x1DF90, 0x1DF96), (0x1DFCD, 0x1DFFF), (0x1E6C0, 0x1E6DE), (0x1E6E0, 0x1E6E2),
+    (0x1E6E4, 0x1E6E5), (0x1E6E7, 0x1E6ED), (0x1E6F0, 0x1E6F4), (0x1E6FE, 0x1E6FF), (0x2B73A, 0x2B73F), (0x2B81E, 0x2B81E), (0x2CEA2, 0x2CEAD),
+    (0x323B0, 0x33479), (0x3D000, 0x3FC3F),
+)
+
+
+# Capitals of recent years that the library lower-cases and Python does not, as (first, last, distance to the small letter).
+CAPITALS = (
+    (0x1C89, 0x1C89, 1), (0xA7CB, 0xA7CB, 0x264 - 0xA7CB), (0xA7CC, 0xA7CC, 1), (0xA7CE, 0xA7CE, 1), (0xA7D2, 0xA7D2, 1), (0xA7D4, 0xA7D4, 1),
+    (0xA7DA, 0xA7DA, 1), (0xA7DC, 0xA7DC, 0x19B - 0xA7DC), (0x10D50, 0x10D65, 0x20), (0x16EA0, 0x16EB8, 0x1B),
+)
+_SMALL = {c: c + by for a, b, by in CAPITALS for c in range(a, b + 1)}
+
+
 class Memory(dict):
-    """Results of a function by argument. When full it becomes the older generation, which is still looked at, and starts anew."""
+    """word -> its ids as 32-bit integers; starts anew when the words and ids would take more than `most` bytes."""
 
-    def __init__(self, make: Callable[[str], tuple[int, ...]], most: int):
+    def __init__(self, make: Callable[[str], list[int]], most: int):
         super().__init__()
-        self.make, self.most, self.older = make, most, {}
+        self.make, self.most, self.taken = make, most, 0
 
-    def __missing__(self, key: str) -> tuple[int, ...]:
-        if len(self) >= self.most:
-            self.older = dict(self)
+    def __missing__(self, key: str) -> bytes:
+        found = np.array(self.make(key), np.int32).tobytes()
+        self.taken += ENTRY_BYTES + len(key) + len(found)
+        if self.taken > self.most:
             self.clear()
-        if (found := self.older.get(key)) is None:
-            found = self.make(key)
-        self[key] = found
+            self.taken = 0
+        if len(found) < self.most >> 8:
+            self[key] = found
         return found
 
 
@@ -101,15 +127,20 @@ class WordBpe:
             if (a_id := self.vocab.get(a)) is not None and (b_id := self.vocab.get(b)) is not None and (ab := self.vocab.get(a + b)) is not None:
                 self.pair.setdefault(a_id << 24 | b_id, rank << 24 | ab)
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-        self.token = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
+        token = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
+        self.names = np.array([token.get(i) for i in range(max(token, default=-1) + 1)], dtype=object)
         self.inner = [self.vocab.get(c) for c in byte_letters()]
         self.final = [self.vocab.get(c + self.suffix) for c in byte_letters()]
         splitter = next(p for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
-        self.words = regex.compile(splitter["pattern"]["Regex"]).findall
+        pattern = splitter["pattern"]["Regex"]
+        self.words = regex.compile(pattern).findall
+        odd = "".join(rf"\U{a:08X}-\U{b:08X}" for a, b in STRANGE)
+        self.has_strange = re.compile(f"[{chr(STRANGE[0][0])}-{chr(STRANGE[-1][1])}]").search, re.compile(f"[{odd}]").search
+        self.strict_words = regex.compile("(?V1)" + regex.sub(r"\\p\{([LN])\}", rf"[\\p{{\1}}--[{odd}]]".replace(r"\U", r"\\U"), pattern)).findall
         self.cuts = regex.compile("|".join(sorted(map(regex.escape, self.special), key=len, reverse=True))) if self.special else None
-        self.memory = Memory(self.encode_word, CACHE_WORDS)
+        self.memory = Memory(self.encode_word, CACHE_BYTES)
 
-    def encode_word(self, word: str) -> tuple[int, ...]:
+    def encode_word(self, word: str) -> list[int]:
         data = word.encode("utf-8")
         ids = [self.inner[b] for b in data[:-1]]
         ids.append(self.final[data[-1]])
@@ -117,7 +148,7 @@ class WordBpe:
             ids = [i for i in ids if i is not None]
         n, pair = len(ids), self.pair.get
         if n < 2:
-            return tuple(ids)
+            return ids
         tree = RankTree([pair(a << 24 | b) for a, b in zip(ids, ids[1:], strict=False)])
         after, before, put, root = list(range(1, n + 1)), list(range(-1, n - 1)), tree.put, tree.tree
         while (top := root[1]) != _NONE:
@@ -133,27 +164,31 @@ class WordBpe:
                 put(i, None)
             if (h := before[i]) >= 0:
                 put(h, pair(ids[h] << 24 | ids[i]))
-        return tuple([x for x in ids if x is not None])
+        return [x for x in ids if x is not None]
 
-    def _plain(self, text: str) -> list[tuple[int, ...]]:
+    def _plain(self, text: str) -> list[bytes]:
         # the library lower-cases letter by letter, so a final sigma is not special
         lower = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
-        return list(map(self.memory.__getitem__, self.words(lower)))
-
-    def encode(self, text: str) -> list[tuple[int, ...]]:
-        """Ids of the text, as one tuple for each pre-token."""
-        if self.cuts is None or not (found := list(self.cuts.finditer(text))):
-            return self._plain(text)
+        words, (high, odd) = self.words, self.has_strange
+        if high(lower):  # single range: cheap for most texts
+            lower = lower.translate(_SMALL)
+            words = self.strict_words if odd(lower) else words
+        return list(map(self.memory.__getitem__, words(lower)))
+
+    def encode(self, text: str) -> np.ndarray:
+        """Ids of the text."""
         out, at = [], 0
-        for m in found:
+        for m in self.cuts.finditer(text) if self.cuts else ():
             out += self._plain(text[at : m.start()])
-            out.append((self.special[m[0]],))
+            out.append(np.array([self.special[m[0]]], np.int32).tobytes())
             at = m.end()
-        return out + self._plain(text[at:])
+        out += self._plain(text[at:] if at else text)
+        return np.frombuffer(b"".join(out), np.int32)
 
-    def decode(self, ids: list[int]) -> str:
-        """The file has no decoder: tokens are joined by one space, special ones included."""
-        return " ".join([t for i in ids if (t := self.token.get(i)) is not None])
+    def decode(self, ids: np.ndarray) -> str:
+        """The file has no decoder: tokens are joined by one space, special ones included; unknown ids are left out."""
+        known = ids[(ids >= 0) & (ids < len(self.names))]
+        return " ".join([t for t in self.names[known].tolist() if t is not None])
 
 
 _loaded: dict[str, WordBpe] = {}
@@ -165,39 +200,38 @@ def load(path: str) -> WordBpe:
     return _loaded[path]
 
 
-def encode_documents(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Rows of df as (id_col, ids array<int>): the whole text encoded."""
+def _lists(found: list[np.ndarray]) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, found)]), pa.int32()), pa.array(np.concatenate(found)))
+
+
+def encode_documents(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", decoded: bool = False) -> DataFrame:
+    """Rows of df as (id_col, ids array<int>): the whole text encoded; with decoded, also what the ids decode to (string)."""
 
     def make():
         bpe = load(tokenizer_path)
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            sizes, flat = [0], []
-            for text in batch.column(1):
-                ids = np.fromiter(chain.from_iterable(bpe.encode(text.as_py())), np.int32)
-                sizes.append(len(ids))
-                flat.append(ids)
-            values = pa.ListArray.from_arrays(pa.array(np.cumsum(sizes), pa.int32()), pa.array(np.concatenate(flat)))
-            return pa.RecordBatch.from_arrays([batch.column(0), values], [id_col, "ids"])
+            found = [bpe.encode(text.as_py()) for text in batch.column(1)]
+            out = {id_col: batch.column(0), "ids": _lists(found)}
+            if decoded:
+                out["decoded"] = pa.array(map(bpe.decode, found), pa.string())
+            return pa.RecordBatch.from_pydict(out)
 
         return step
 
     kind = df.schema[id_col].dataType.simpleString()
-    return arrow_map(df.select(F.col(id_col), text_of(text_col).alias("text")), make, f"`{id_col}` {kind}, ids array<int>")
+    return arrow_map(df.select(F.col(id_col), text_of(text_col).alias("text")), make, f"`{id_col}` {kind}, ids array<int>" + ", decoded string" * decoded)
 
 
 def decode_ids(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
-    """Rows of df as (id_col, ids array<int>, decoded string); null ids count as none."""
+    """Rows of df as (id_col, ids array<int>, decoded string), for ids that are stored; null ids count as none."""
 
     def make():
-        token = load(tokenizer_path).token
-        names = np.array([token.get(i, "") for i in range(max(token) + 1)], dtype=object)
+        bpe = load(tokenizer_path)
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            lists = batch.column(1)
-            ids, ends = lists.flatten().to_numpy(), np.cumsum([0, *lists.value_lengths().to_pylist()])
-            out = [" ".join(names[ids[a:b]].tolist()) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
-            return pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(out, pa.string())], [id_col, "ids", "decoded"])
+            found = [np.array(x.as_py(), np.int64) for x in batch.column(1)]
+            return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(map(bpe.decode, found), pa.string())], [id_col, "ids", "decoded"])
 
         return step
 

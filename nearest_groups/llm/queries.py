@@ -46,7 +46,7 @@ def op3_bpe_round_trip(spark: SparkSession, sf_dir: str, tokenizer_path: str | N
         from nearest_groups import _tokenizer_assets
 
         tokenizer_path = _tokenizer_assets.path("word_bpe_49k.json")
-    coded = bpe.decode_ids(bpe.encode_documents(table(spark, sf_dir, "documents"), tokenizer_path), tokenizer_path)
+    coded = bpe.encode_documents(table(spark, sf_dir, "documents"), tokenizer_path, decoded=True)
     return coded.select(
         "doc_id",
         F.size("ids").cast("long").alias("n_tokens"),

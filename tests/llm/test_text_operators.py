@@ -37,7 +37,9 @@ def test_bpe_equals_the_library(spark):
     t.no_padding()
     t.no_truncation()
     data = [*rows(), (90, "<|endoftext|>I'LL <|ENDOFTEXT|> don't 1234 !!??..", "en", "s", 1), (91, "x" * 5000 + "ab" * 3000, "en", "s", 1)]
-    got = sorted((r["doc_id"] or -1, tuple(r["ids"]), r["decoded"]) for r in bpe.decode_ids(bpe.encode_documents(frame(spark, data), PATH), PATH).collect())
+    got = sorted((r["doc_id"] or -1, tuple(r["ids"]), r["decoded"]) for r in bpe.encode_documents(frame(spark, data), PATH, decoded=True).collect())
+    apart = bpe.decode_ids(bpe.encode_documents(frame(spark, data), PATH), PATH)
+    assert got == sorted((r["doc_id"] or -1, tuple(r["ids"]), r["decoded"]) for r in apart.collect())
     want = []
     for d, text, *_ in data:
         ids = t.encode(text or "", add_special_tokens=False).ids
@@ -46,10 +48,23 @@ def test_bpe_equals_the_library(spark):
     assert bpe.encode_documents(empty(spark), PATH).count() == 0
 
 
-def test_bpe_memory_can_be_cleared(monkeypatch):
-    monkeypatch.setattr(bpe, "CACHE_WORDS", 2)
+def test_bpe_memory_is_bounded_by_bytes():
     small = bpe.WordBpe(PATH)
-    assert small.encode("one two three four one") == bpe.load(PATH).encode("one two three four one")
+    small.memory = bpe.Memory(small.encode_word, 4000)
+    text = " ".join(f"word{i}" for i in range(500)) + " " + "x" * 5000
+    assert small.encode(text).tolist() == bpe.load(PATH).encode(text).tolist()
+    assert sum(bpe.ENTRY_BYTES + len(k) + len(v) for k, v in small.memory.items()) <= 4000
+
+
+def test_bpe_equals_the_library_on_every_code_point():
+    from tokenizers import Tokenizer
+
+    library, own = Tokenizer.from_file(PATH), bpe.load(PATH)
+    texts = [f"a{c}1{c}!" for c in map(chr, range(0x110000)) if not 0xD800 <= ord(c) < 0xE000]
+    for i in range(0, len(texts), 50_000):
+        part = texts[i : i + 50_000]
+        for text, found in zip(part, library.encode_batch(part, add_special_tokens=False), strict=True):
+            assert own.encode(text).tolist() == found.ids, text
 
 
 def test_matroska_round_trip(spark):
