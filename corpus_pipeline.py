@@ -49,7 +49,7 @@ def bpe_stage(spark: SparkSession, docs: DataFrame, sf_dir: str, tokenizer_path:
         from nearest_groups import _tokenizer_assets
 
         tokenizer_path = _tokenizer_assets.path("word_bpe_49k.json")
-    coded = bpe.decode_ids(bpe.encode_documents(docs, tokenizer_path), tokenizer_path)
+    coded = bpe.encode_documents(docs, tokenizer_path, decoded=True)
     return coded.select("doc_id", F.size("ids").cast("bigint").alias("n_tokens"), "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
