@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -23,37 +24,57 @@ def text_of(column: str = "text") -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or one of our own where it is unset (tests)."""
+    """The folder that all executors share: spark.checkpoint.dir. Only a local session, as in tests, gets one of its own where it is unset."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = _own.setdefault(spark.sparkContext.applicationId, "") or "file://" + tempfile.mkdtemp(prefix="ng-shared-")
         _own[spark.sparkContext.applicationId] = found
     return found.rstrip("/")
 
 
 _own: dict[str, str] = {}
+_written: dict[str, SparkSession] = {}
 
 
-def _delete(spark: SparkSession, path: str) -> None:
+def _delete(path: str) -> None:
+    spark = _written.pop(path, None)
+    if spark is None:
+        return
     try:
-        jvm = spark.sparkContext._jvm
-        where = jvm.org.apache.hadoop.fs.Path(path)
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
         where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
     except Exception:  # noqa: BLE001  the session may be gone by now
         pass
 
 
+@atexit.register
+def _delete_all() -> None:
+    for path in list(_written):
+        _delete(path)
+
+
 def written(df: DataFrame, **options: str) -> DataFrame:
     """Cut the lineage: write a Parquet table to the shared folder and read it again.
 
-    Lost executors cost nothing then: the files stay readable from everywhere. They go when the driver ends.
+    Lost executors cost nothing then: the files stay readable from everywhere. They go when all that was read from them
+    is written itself (forget), or when the driver ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/ng-{uuid.uuid4().hex}"
     schema = df.schema
     df.write.options(**options).parquet(path)
-    atexit.register(_delete, spark, path)
-    return spark.read.schema(schema).parquet(path)
+    _written[path] = spark
+    out = spark.read.schema(schema).parquet(path)
+    out.written_path = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Delete written tables; nothing that is still to run may read them."""
+    for t in tables:
+        _delete(t.written_path)
 
 
 def bounded_sample(df: DataFrame, most: int, total: int) -> DataFrame:

@@ -6,7 +6,8 @@ so a comparison takes a logarithmic number of steps. A bottom-up mergesort order
 at once: an element's place in a merged run is its place in its own run plus its rank in the sibling run, found
 by binary search with these comparisons. Neighbours that agree over the cap are verified byte by byte.
 
-Hashes are polynomials modulo 2^64 over random letters with an odd base.
+Hashes are polynomials over the bytes modulo the prime 2^61 - 1 with a seeded base, so that no regular text (such as
+the Thue-Morse word, which defeats every polynomial modulo a power of two) has structural collisions.
 """
 
 from __future__ import annotations
@@ -14,16 +15,41 @@ from __future__ import annotations
 import numpy as np
 
 _rng = np.random.default_rng(20240607)
-LETTERS = _rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-BASE = np.uint64(0x9E3779B97F4A7C15)
-INVERSE = np.uint64(pow(int(BASE), -1, 1 << 64))
-_M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
+PRIME = np.uint64((1 << 61) - 1)
+BASE = np.uint64(_rng.integers(1 << 60, (1 << 61) - 2, dtype=np.uint64))
+INVERSE = np.uint64(pow(int(BASE), -1, int(PRIME)))
+#: A byte's letter; not 0, so that leading zero bytes count.
+LETTERS = _rng.integers(1, 1 << 60, 256, dtype=np.uint64)
+_U30, _U31, _U61 = np.uint64(30), np.uint64(31), np.uint64(61)
+_LOW30, _LOW31 = np.uint64((1 << 30) - 1), np.uint64((1 << 31) - 1)
 
 
-def mix(z: np.ndarray) -> np.ndarray:
-    z = (z ^ (z >> np.uint64(30))) * _M1
-    z = (z ^ (z >> np.uint64(27))) * _M2
-    return z ^ (z >> np.uint64(31))
+def reduced(z: np.ndarray) -> np.ndarray:
+    """Any 64-bit numbers modulo the prime."""
+    z = (z & PRIME) + (z >> _U61)
+    return np.where(z >= PRIME, z - PRIME, z)
+
+
+def times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a * b modulo the prime, by halves of 31 bits; 2^61 counts as 1."""
+    a_up, a_low, b_up, b_low = a >> _U31, a & _LOW31, b >> _U31, b & _LOW31
+    cross = a_low * b_up + a_up * b_low
+    return reduced(((a_up * b_up) << np.uint64(1)) + (cross >> _U30) + ((cross & _LOW30) << _U31) + a_low * b_low)
+
+
+def running(terms: np.ndarray) -> np.ndarray:
+    """Sums of the first 0, 1, 2, ... terms modulo the prime; up to 2^32 terms."""
+    out = np.zeros(len(terms) + 1, np.uint64)
+    up = np.cumsum(terms >> _U31)
+    out[1:] = reduced((up >> _U30) + ((up & _LOW30) << _U31) + reduced(np.cumsum(terms & _LOW31)))
+    return out
+
+
+def _power_row(base: np.uint64, n: int) -> np.ndarray:
+    row = np.ones(1, np.uint64)
+    while len(row) < n:
+        row = np.concatenate([row, times(row, times(row[-1:], np.array([base])))])
+    return row
 
 
 class Powers:
@@ -34,29 +60,13 @@ class Powers:
 
     def get(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         if len(self.up) < n:
-            m = 1 << (n - 1).bit_length()
-            self.up = np.concatenate([[np.uint64(1)], np.cumprod(np.full(m - 1, BASE))])
-            self.down = np.concatenate([[np.uint64(1)], np.cumprod(np.full(m - 1, INVERSE))])
+            self.up, self.down = _power_row(BASE, n), _power_row(INVERSE, n)
         return self.up, self.down
 
 
 POWERS = Powers()
 
 
-def prefix_hashes(data: np.ndarray) -> np.ndarray:
-    """len(data) + 1 sums of letter times power; modulo 2^64."""
-    out = np.zeros(len(data) + 1, np.uint64)
-    up, _ = POWERS.get(len(data) + 1)
-    np.cumsum(LETTERS[data] * up[: len(data)], out=out[1:])
-    return out
-
-
-def span_hashes(prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Hash of data[start:end] for each pair, whatever the start."""
-    _, down = POWERS.get(len(prefix))
-    return (prefix[end] - prefix[start]) * down[start]
-
-
 class Pieces:
     """Pieces of bytes in one buffer with their prefix hashes; a suffix is (piece, start in the piece)."""
 
@@ -67,17 +77,15 @@ class Pieces:
         self.hash_base = self.base[:-1] + np.arange(len(pieces))
         up, self.down = POWERS.get(int(sizes.max(initial=0)) + 1)
         at = np.arange(len(self.data)) - np.repeat(self.base[:-1], sizes)
-        terms = LETTERS[self.data] * up[at]
-        total = np.concatenate([[np.uint64(0)], np.cumsum(terms)])
+        total = running(times(LETTERS[self.data], up[at]))
         # one running sum over the buffer, with each piece's own start taken off
-        self.prefix = np.empty(len(self.data) + len(pieces), np.uint64)
         where = np.arange(len(self.data) + len(pieces)) - np.repeat(np.arange(len(pieces)), sizes + 1)
-        self.prefix[:] = total[where] - np.repeat(total[self.base[:-1]], sizes + 1)
+        self.prefix = reduced(total[where] + (PRIME - np.repeat(total[self.base[:-1]], sizes + 1)))
 
     def head(self, piece: np.ndarray, start: np.ndarray, n: np.ndarray | int) -> np.ndarray:
         """Hash of the first n bytes of each suffix."""
         at = self.hash_base[piece] + start
-        return (self.prefix[at + n] - self.prefix[at]) * self.down[start]
+        return times(reduced(self.prefix[at + n] + (PRIME - self.prefix[at])), self.down[start])
 
     def compare(self, pa: np.ndarray, sa: np.ndarray, pb: np.ndarray, sb: np.ndarray, cap: int) -> np.ndarray:
         """-1, 0, 1 for each pair of suffixes, over their first cap bytes, which all must have."""

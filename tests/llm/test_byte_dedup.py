@@ -26,10 +26,10 @@ def found(df):
     return Counter((r["doc_id"], r["n_bytes"], r["n_removed"], len(r["removed"]), sha(bytes(r["kept"]))) for r in df.collect())
 
 
-@pytest.mark.parametrize(("least", "hot"), [(400, 4096), (400, 1), (40, 4096), (40, 2)])
-def test_against_brute_force(spark, least, hot):
+@pytest.mark.parametrize(("least", "most"), [(400, 2000), (400, 1), (40, 2)])
+def test_against_brute_force(spark, least, most):
     data = [r for r in rows() if r[0] != 8] + [(200, "ab" * 700, "en", "s", 1), (201, "xyz " + "ab" * 300 + prose(5, 40), "en", "s", 1), (202, "é" * 500, "en", "s", 1)]
-    assert found(byte_dedup.remove_repeats(frame(spark, data), least, hot_spans=hot)) == brute(data, least)
+    assert found(byte_dedup.remove_repeats(frame(spark, data), least, group_pieces=most)) == brute(data, least)
 
 
 def test_long_texts_in_parts(spark, monkeypatch):
@@ -40,13 +40,30 @@ def test_long_texts_in_parts(spark, monkeypatch):
     windows = {}
     for d, t, *_ in data:
         b = np.frombuffer(t.encode(), np.uint8)
-        anchor, span, first, last, lead = byte_dedup.runs(b, 100)
+        anchor, first, last, lead = byte_dedup.runs(b, 100)
         assert (first[1:] == last[:-1] + 1).all() and first[0] == 0 and last[-1] == len(b) - 100
         windows[d] = len(first)
     got = found(byte_dedup.remove_repeats(frame(spark, data), 100))
     assert got == want
 
 
+def test_regular_texts(spark):
+    """Words that every polynomial modulo a power of two takes for equal, and ones of a short period."""
+    bits = [bin(i).count("1") % 2 for i in range(1024)]
+    word = lambda a, b, n: "".join((a, b)[x] for x in bits[:n])
+    texts = [word("z", "x", 512), word("x", "z", 512), word("a", "b", 1024), word("b", "a", 1024), word("z", "x", 1024), "ab" * 300, "ba" * 300 + "c", "\0" * 450]
+    data = [(i, t, "en", "s", 1) for i, t in enumerate(texts)]
+    for most in (2000, 1):
+        assert found(byte_dedup.remove_repeats(frame(spark, data), group_pieces=most)) == brute(data, 400)
+
+
+def test_one_anchor_in_very_many_pieces(spark):
+    """Passages of 390 and 450 bytes in texts that all differ: their anchors stand in as many pieces as there are texts."""
+    short, long = prose(1, 120).replace("\n", " ")[:390], prose(2, 140).replace("\n", " ")[:450]
+    data = [(i, prose(1000 + i, 12) + short + prose(3000 + i, 15) + (long if i % 3 else long[:410]) + prose(5000 + i, 12), "en", "s", 1) for i in range(240)]
+    assert found(byte_dedup.remove_repeats(frame(spark, data), group_pieces=20)) == brute(data, 400)
+
+
 def test_empty_table(spark):
     assert byte_dedup.remove_repeats(spark.createDataFrame([], SCHEMA)).count() == 0
 
