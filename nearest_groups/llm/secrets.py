@@ -5,13 +5,14 @@ every match is wrapped in marker characters, the marked text is cut at them, and
 give starts and ends in code points.
 
 The method: every candidate value's hash is counted by distinct owners (source) and distinct repositories
-(document) over the whole corpus. A value that many owners hold is a widely copied example; one that few hold
-looks live and is theirs. Long mixed tokens that no base kind covers are candidates too; those that are
-owner-specific by this count become spans of kind `rare`.
+(document) over the whole corpus. A value that many owners hold, or that stands in many repositories of a few owners, is
+a widely copied example; one that few owners hold in few repositories looks live and is theirs. Long mixed tokens that
+no base kind covers are candidates too; those that look live by these counts become spans of kind `rare`.
 
 Cases: null text counts as empty; a null owner is an owner of its own; marker characters in a text are first
 replaced by another control character, which no pattern matches, so positions stay; equal rows get equal
-results; an empty table gives an empty table.
+results; an empty table gives an empty table; extra columns are ignored. Very long texts are searched whole: time and
+memory grow with the text and its matches.
 """
 
 from __future__ import annotations
@@ -29,8 +30,8 @@ LEAST = {"assign": 6, "access": 20, "hex": 24}
 
 #: Long tokens of mixed letters and digits, for the method's own kind.
 RARE = r"()([A-Za-z0-9+/_-]{20,})"
-#: A value of at most so many owners is owner-specific; of more, a copied example.
-MAX_OWNERS = 2
+#: A value of at most so many owners and repositories looks live; of more of either, it is a copied example.
+MAX_OWNERS, MAX_REPOSITORIES = 2, 10
 _OPEN, _MID, _CLOSE, _OTHER = "\x01", "\x02", "\x03", "\x04"
 
 
@@ -61,11 +62,11 @@ def _only(text: Column, test: str, found: Column) -> Column:
     return F.when(F.rlike(text, F.lit(test)), found).otherwise(F.array().cast("array<struct<kind:string,start:bigint,end:bigint,value:string>>"))
 
 
-def scan(docs: DataFrame, max_owners: int = MAX_OWNERS, id_col: str = "doc_id", owner_col: str = "source") -> DataFrame:
+def scan(docs: DataFrame, max_owners: int = MAX_OWNERS, max_repositories: int = MAX_REPOSITORIES, id_col: str = "doc_id", owner_col: str = "source") -> DataFrame:
     """(id, base, rare, n_live, n_copied): spans as array<struct<kind, start, end, value, owners, repositories>>.
 
     base: the base kinds by start, then kind; rare: the method's spans, outside all base spans. n_live counts base
-    values of at most max_owners owners, n_copied the others.
+    values of at most max_owners owners and max_repositories repositories, n_copied the others.
     """
     text = F.translate(text_of(), _OPEN + _MID + _CLOSE, _OTHER * 3)
     rows = docs.select(F.col(id_col).alias("_id"), F.xxhash64(text_of()).alias("_x"), F.coalesce(F.col(owner_col).cast("string"), F.lit("\x00")).alias("_owner"), text.alias("_t"))
@@ -92,9 +93,9 @@ def scan(docs: DataFrame, max_owners: int = MAX_OWNERS, id_col: str = "doc_id",
     told = told.select(F.col("_id").alias("_tid"), F.col("_x").alias("_tx"), kinds.alias("all"))
     keys = rows.select("_id", "_x")
     out = keys.join(told.hint("shuffle_hash"), F.col("_id").eqNullSafe(F.col("_tid")) & (F.col("_x") == F.col("_tx")), "left")
+    live = lambda s: (s["owners"] <= max_owners) & (s["repositories"] <= max_repositories)
     spans_of = F.coalesce("all", F.array().cast(told.schema["all"].dataType))
-    out = out.select(F.col("_id").alias(id_col), F.filter(spans_of, lambda s: s["kind"] != "rare").alias("base"), F.filter(spans_of, lambda s: (s["kind"] == "rare") & (s["owners"] <= max_owners)).alias("rare"))
-    live = lambda s: s["owners"] <= max_owners
+    out = out.select(F.col("_id").alias(id_col), F.filter(spans_of, lambda s: s["kind"] != "rare").alias("base"), F.filter(spans_of, lambda s: (s["kind"] == "rare") & live(s)).alias("rare"))
     return out.withColumns({"n_live": F.size(F.filter("base", live)).cast("bigint"), "n_copied": F.size(F.filter("base", lambda s: ~live(s))).cast("bigint")})
 
 
