@@ -7,9 +7,10 @@ than others. Estimates far below or above min_sites decide at once; those near i
 band) get exact distinct counts. The first occurrence of a boilerplate line, by document id and line number,
 stays; all other occurrences go, and nothing else changes in a text.
 
-Cases: null text counts as empty and stays so; a null site is a site of its own; lines of white space are never
+Cases: very long texts are cut and joined whole, in time linear in their lines; null text counts as empty and stays so; a null site is a site of its own; lines of white space are never
 boilerplate; repeated rows of one id count as one document: a line's first occurrence stays in each of them;
-rows with a null id never hold a first occurrence; extra columns stay; empty tables give empty tables.
+rows with a null id never hold a first occurrence; extra columns stay, whatever their names (n_lines and n_removed are
+replaced); empty tables give empty tables.
 """
 
 from __future__ import annotations
@@ -17,12 +18,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nearest_groups.llm.common import text_of, written
+from nearest_groups.llm.common import written
 
 MIN_SITES = 5
 #: Sketches of 2^10 registers err by about 3 %; estimates within the band around the threshold are counted exactly.
 LG_REGISTERS, BAND = 10, 0.25
 SALTS = 16
+WHITE = " \t\r\v\f"
 
 
 def lines_of(text: Column) -> Column:
@@ -30,8 +32,8 @@ def lines_of(text: Column) -> Column:
 
 
 def line_hash(line: Column) -> Column:
-    """Two independent 32-bit halves would do; one 64-bit hash of the trimmed line, null for an empty one."""
-    bare = F.trim(line)
+    """A 64-bit hash of the trimmed line, null for one of white space."""
+    bare = F.btrim(line, F.lit(WHITE))
     return F.when(bare != "", F.xxhash64(bare))
 
 
@@ -52,36 +54,38 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
 def dedup_lines(docs: DataFrame, min_sites: int = MIN_SITES, id_col: str = "doc_id", site_col: str = "source") -> DataFrame:
     """docs with the text cleaned, and columns n_lines, n_removed (bigint)."""
     names = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
-    docs = docs.select(*names)
-    site = F.xxhash64(F.coalesce(F.col(site_col).cast("string"), F.lit("\x00")))
-    hashed = docs.select(F.col(id_col).alias("doc"), site.alias("site"), F.transform(lines_of(text_of()), line_hash).alias("hashes"))
+    own = F.struct(*[F.col(f"`{c}`") for c in names]).alias("own")  # one column, so that no name of the table can clash
+    rows = docs.select(own, F.col(id_col).alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("whole"), F.xxhash64(F.coalesce(F.col(site_col).cast("string"), F.lit("\x00"))).alias("site"))
+    hashed = rows.select("doc", "site", F.transform(lines_of(F.col("whole")), line_hash).alias("hashes"))
     flat = hashed.select("doc", "site", F.posexplode("hashes").alias("at", "line")).where("line is not null")
     common = written(boilerplate(flat.select("line", "site"), min_sites))
     found = written(flat.select("doc", "at", "line").join(common, "line").distinct())
     first = found.where("doc is not null").groupBy("line").agg(F.min(F.struct("doc", "at")).alias("first"))
     out = found.join(first, "line", "left").where(F.col("first").isNull() | (F.struct("doc", "at") != F.col("first")))
-    gone = out.groupBy("doc").agg(F.collect_set("at").alias("gone")).withColumnRenamed("doc", "_doc")
-    lines = lines_of(F.col("_text"))
-    kept = F.filter(F.transform(lines, lambda x, i: F.struct(x.alias("x"), i.alias("i"))), lambda s: ~F.array_contains("_gone", s["i"]))
-    joined = docs.join(gone.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col("_doc")), "left")
-    return joined.withColumns({"_text": text_of(), "_gone": F.col("gone")}).select(
-        *[F.when(F.col("gone").isNull(), F.col("_text")).otherwise(F.array_join(F.transform(kept, lambda s: s["x"]), "\n")).alias("text") if c == "text" else F.col(c) for c in names],
-        F.when(F.col("_text") == "", 0).otherwise(F.size(lines)).cast("bigint").alias("n_lines"),
+    gone = out.groupBy("doc").agg(F.collect_set("at").alias("gone")).withColumnRenamed("doc", "of")
+    lines = lines_of(F.col("whole"))
+    kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "gone")
+    text = F.when(F.col("gone").isNull(), F.col("whole")).otherwise(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "\n"))
+    joined = rows.join(gone.hint("shuffle_hash"), F.col("doc").eqNullSafe(F.col("of")), "left")
+    return joined.select(
+        *[text.alias("text") if c == "text" else F.col(f"own.`{c}`") for c in names],
+        F.when(F.col("whole") == "", 0).otherwise(F.size(lines)).cast("bigint").alias("n_lines"),
         F.coalesce(F.size("gone"), F.lit(0)).cast("bigint").alias("n_removed"),
     )
 
 
 #: DuckDB: exact distinct counts, no sketches. Hashing does not matter there.
+_BARE = "trim(x, ' ' || chr(9) || chr(13) || chr(11) || chr(12))"
 SQL = f"""
 WITH lines AS (
   SELECT doc_id, coalesce(source, chr(0)) AS site, unnest(string_split(coalesce(text, ''), chr(10))) AS x,
          generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS pos
   FROM documents),
-common AS (SELECT trim(x, ' ') AS line FROM lines WHERE trim(x, ' ') <> '' GROUP BY 1 HAVING count(DISTINCT site) >= {MIN_SITES}),
-firsts AS (SELECT line, min((doc_id, pos)) AS f FROM lines JOIN common ON trim(x, ' ') = line GROUP BY 1),
+common AS (SELECT {_BARE} AS line FROM lines WHERE {_BARE} <> '' GROUP BY 1 HAVING count(DISTINCT site) >= {MIN_SITES}),
+firsts AS (SELECT line, min((doc_id, pos)) AS f FROM lines JOIN common ON {_BARE} = line GROUP BY 1),
 kept AS (SELECT doc_id, string_agg(x, chr(10) ORDER BY pos) FILTER (WHERE f IS NULL OR f = (doc_id, pos)) AS text, count(*) AS n_lines,
                 count(*) FILTER (WHERE f IS NOT NULL AND f <> (doc_id, pos)) AS n_removed
-         FROM lines LEFT JOIN firsts ON trim(x, ' ') = line GROUP BY 1)
+         FROM lines LEFT JOIN firsts ON {_BARE} = line GROUP BY 1)
 SELECT doc_id, CASE WHEN coalesce(d.text, '') = '' THEN 0 ELSE n_lines END AS n_lines, n_removed, sha256(coalesce(k.text, '')) AS text_sha256
 FROM documents d JOIN kept k USING (doc_id)
 """
