@@ -7,12 +7,14 @@ left to their parent's siblings. In closed form: the children of one parent in t
 are filled from the front while capacity is under the fair share of what is left.
 
 Each leaf's budget is spent in seeded epochs: whole epochs first, then the prefix of the last epoch's order, the
-order of a hash of seed, epoch and id, up to the budget. Running sums are two-level: sums of 1024 slices of the
-hash order, then rows of the one slice in which the budget ends, so no leaf is sorted in one task.
+order of a hash of seed, epoch and id, up to the budget. Running sums have three levels: sums of 1024 slices of the
+hash order, then of 1024 slices of the one in which the budget ends, then the rows of the last such slice, a millionth of
+the leaf. So no leaf is sorted in one task, and texts take no part in the first two.
 
 Cases: null text counts as empty and has no tokens; documents without tokens are never picked; null language or
 source are leaves of their own; ties in the order go by id and text; repeated rows are picked each for itself;
-extra columns stay; no supply gives an empty table.
+extra columns stay, whatever their names (domain, n_tokens and copies are replaced); very long texts are counted whole;
+no supply gives an empty table.
 """
 
 from __future__ import annotations
@@ -23,7 +25,7 @@ from pyspark.sql import functions as F
 from nearest_groups.llm.common import text_of, written
 
 LEVELS = ("domain", "lang", "source")
-SLICE_BITS = 10
+SLICE_BITS, ORDER_BITS = 10, 60
 #: The leaf tables are small by contract; beyond this number of leaves the operator refuses.
 MAX_LEAVES = 100_000
 
@@ -77,32 +79,35 @@ def mix(docs: DataFrame, share: float = 0.5, weights: dict[str, dict[str, float]
         raise ValueError("weights must be over 0")
     names = [c for c in docs.columns if c not in ("domain", "n_tokens", "copies")]
     site = F.coalesce(F.col("source").cast("string"), F.lit(""))
-    leaf = [domain_of(site).alias("_domain"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("_lang"), site.alias("_source")]
-    rows = docs.select(*names, *leaf, tokens_of(text_of()).alias("n_tokens")).where("n_tokens > 0")
-    light = written(rows.select("_domain", "_lang", "_source", F.col(id_col).alias("_id"), "n_tokens"))
-    leaves = light.groupBy(*[F.col(f"_{x}").alias(x) for x in LEVELS]).agg(F.sum("n_tokens").alias("supply"))
+    leaf = [domain_of(site).alias("domain"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), site.alias("source")]
+    own = F.struct(*[F.col(f"`{c}`") for c in names]).alias("own")  # one column, so that no name of the table can clash
+    rows = docs.select(own, *leaf, F.col(id_col).alias("id"), text_of().alias("text"), tokens_of(text_of()).alias("n_tokens")).where("n_tokens > 0")
+    key = list(LEVELS)
+    light = written(rows.select(*key, "id", "n_tokens"))
+    leaves = light.groupBy(*key).agg(F.sum("n_tokens").alias("supply"))
     total = leaves.agg(F.floor(F.sum("supply") * F.lit(share)).alias("total"), F.count("*").alias("n")).first()
     if total["n"] > MAX_LEAVES:
         raise ValueError(f"{total['n']} leaves; the limit is {MAX_LEAVES}")
     plan = budgets(leaves, F.lit(total["total"] or 0), weights or {}, max_epochs)
-    plan = plan.select(*[F.col(x).alias(f"_{x}") for x in LEVELS], F.floor(F.col("budget") / F.col("supply")).alias("_epochs"), (F.col("budget") % F.col("supply")).alias("_rest"))
-    plan = written(plan)
-    key = [f"_{x}" for x in LEVELS]
-
-    def placed(what: DataFrame, doc_id: str, of: DataFrame) -> DataFrame:
-        """Rows with their leaf's plan, their turn in the last epoch and the turn's slice. The plan has at most MAX_LEAVES rows."""
-        with_plan = what.join(F.broadcast(of), key).withColumn("_turn", order_key(seed, F.col("_epochs"), F.col(doc_id)))
-        return with_plan.withColumn("_slice", F.shiftright("_turn", 60 - SLICE_BITS))
-
-    slices = placed(light, "_id", plan).where("_rest > 0").groupBy(*key, "_slice", "_rest").agg(F.sum("n_tokens").alias("s"))
-    run = Window.partitionBy(*key).orderBy("_slice").rowsBetween(Window.unboundedPreceding, 0)
-    ends = slices.withColumn("upto", F.sum("s").over(run)).where("upto > _rest").groupBy(*key).agg(F.min("_slice").alias("_end"), F.min(F.col("upto") - F.col("s")).alias("_before"))
-    full = written(plan.join(ends, key, "left"))
-    ready = placed(rows, id_col, full)
-    clear = ready.where("_end is null or _slice <> _end").withColumn("copies", F.col("_epochs") + F.when(F.coalesce(F.col("_slice") < F.col("_end"), F.lit(False)), 1).otherwise(0))
-    inside = Window.partitionBy(*key).orderBy("_turn", id_col, "text").rowsBetween(Window.unboundedPreceding, 0)
-    edge = ready.where("_slice = _end").withColumn("copies", F.col("_epochs") + F.when(F.col("_before") + F.sum("n_tokens").over(inside) <= F.col("_rest"), 1).otherwise(0))
-    return clear.unionByName(edge).where("copies > 0").select(*names, F.col("_domain").alias("domain"), "n_tokens", F.col("copies").cast("bigint").alias("copies"))
+    plan = plan.select(*key, F.floor(F.col("budget") / F.col("supply")).alias("epochs"), (F.col("budget") % F.col("supply")).alias("rest"))
+    plan = written(plan.withColumns({"upper": F.lit(0).cast("bigint"), "before": F.lit(0).cast("bigint")}))
+
+    def placed(what: DataFrame, of: DataFrame) -> DataFrame:
+        """Rows with their leaf's plan and their turn in the last epoch. The plan has at most MAX_LEAVES rows."""
+        return what.join(F.broadcast(of), key).withColumn("turn", order_key(seed, F.col("epochs"), F.col("id")))
+
+    run = Window.partitionBy(*key).orderBy("slice").rowsBetween(Window.unboundedPreceding, 0)
+    for level in (1, 2):  # `upper`: the slice of the level in which the budget ends, null where it ends nowhere; `before`: tokens ahead of it
+        shift = ORDER_BITS - level * SLICE_BITS
+        slices = placed(light, plan).where(F.shiftright("turn", shift + SLICE_BITS) == F.col("upper")).withColumn("slice", F.shiftright("turn", shift))
+        slices = slices.where("rest > 0").groupBy(*key, "slice", "rest", "before").agg(F.sum("n_tokens").alias("s"))
+        ends = slices.withColumn("upto", F.col("before") + F.sum("s").over(run)).where("upto > rest").groupBy(*key).agg(F.min("slice").alias("end"), F.min(F.col("upto") - F.col("s")).alias("ahead"))
+        plan = written(plan.join(ends, key, "left").select(*key, "epochs", "rest", F.col("end").alias("upper"), F.col("ahead").alias("before")))
+    ready = placed(rows, plan).withColumn("slice", F.shiftright("turn", ORDER_BITS - 2 * SLICE_BITS))
+    clear = ready.where("upper is null or slice <> upper").withColumn("copies", F.col("epochs") + F.when(F.coalesce(F.col("slice") < F.col("upper"), F.lit(False)), 1).otherwise(0))
+    inside = Window.partitionBy(*key).orderBy("turn", "id", "text").rowsBetween(Window.unboundedPreceding, 0)
+    edge = ready.where("slice = upper").withColumn("copies", F.col("epochs") + F.when(F.col("before") + F.sum("n_tokens").over(inside) <= F.col("rest"), 1).otherwise(0))
+    return clear.unionByName(edge).where("copies > 0").select(*[F.col(f"own.`{c}`") for c in names], "domain", "n_tokens", F.col("copies").cast("bigint").alias("copies"))
 
 
 def order_key(seed: int, epoch: Column, doc_id: Column) -> Column:
@@ -111,7 +116,7 @@ def order_key(seed: int, epoch: Column, doc_id: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("bigint")
 
 
-def sql(documents: str = "documents", share: float = 0.5, max_epochs: int = 2, seed: int = 7) -> str:
+def sql(documents: str = "documents", share: float = 0.5, max_epochs: int = 2, seed: int = 7, weights: dict[str, dict[str, float]] | None = None) -> str:
     """DuckDB: the same budgets, level by level, and plain running sums over whole leaves."""
     tokens = "CASE WHEN coalesce(text, '') = '' THEN 0 ELSE length(text) - length(replace(text, ' ', '')) + 1 END"
     head = f"""
@@ -125,12 +130,14 @@ leaves AS (SELECT d3, l3, s3, sum(n_tokens)::BIGINT AS supply, sum(n_tokens)::BI
         part = f"PARTITION BY {up}" if up else ""
         on = f"USING ({up})" if up else "ON true"
         name = path.split(", ")[-1]
+        own = " ".join(f"WHEN '{k}' THEN {float(w)}::DOUBLE" for k, w in (weights or {}).get(LEVELS[i], {}).items())
+        weigh = f"CASE {name} {own} ELSE 1.0::DOUBLE END" if own else "1.0::DOUBLE"
         steps += f""",
-n{i} AS (SELECT * FROM (SELECT {path}, sum(c)::DOUBLE AS c FROM leaves GROUP BY ALL) JOIN {above} {on}),
-f{i} AS (SELECT *, (b - coalesce(sum(c) OVER ({part} ORDER BY c, {name} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / count(*) OVER ({part} ORDER BY c, {name} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS fair FROM n{i}),
-o{i} AS (SELECT *, CASE WHEN c > fair THEN fair END AS over FROM f{i}),
-g{i} AS (SELECT {path}, first_value(over IGNORE NULLS) OVER ({part} ORDER BY c, {name} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS share, c FROM o{i}),
-b{i} AS (SELECT {path}, CASE WHEN share IS NULL THEN c ELSE greatest(0, share) END AS b FROM g{i})"""
+n{i} AS (SELECT *, {weigh} AS w FROM (SELECT {path}, sum(c)::DOUBLE AS c FROM leaves GROUP BY ALL) JOIN {above} {on}),
+f{i} AS (SELECT *, (b - coalesce(sum(c) OVER ({part} ORDER BY c / w, {name} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / sum(w) OVER ({part} ORDER BY c / w, {name} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS fair FROM n{i}),
+o{i} AS (SELECT *, CASE WHEN c > w * fair THEN fair END AS over FROM f{i}),
+g{i} AS (SELECT {path}, first_value(over IGNORE NULLS) OVER ({part} ORDER BY c / w, {name} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS share, c, w FROM o{i}),
+b{i} AS (SELECT {path}, CASE WHEN share IS NULL THEN c ELSE greatest(0, w * share) END AS b FROM g{i})"""
         above = f"b{i}"
     return f"""WITH {head}{steps},
 plan AS (SELECT d3, l3, s3, floor(b + 1e-6)::BIGINT // supply AS e, floor(b + 1e-6)::BIGINT % supply AS rest FROM leaves JOIN b2 USING (d3, l3, s3)),
