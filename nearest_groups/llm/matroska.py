@@ -5,8 +5,9 @@ BlockGroups, the four lacings (none, Xiph, fixed, EBML) and cues. A packet row n
 and the byte range in the file.
 
 Cases: null text counts as empty; the payload is padded with bytes 0 to a positive multiple of 64, so every
-text has a file; null media gives no packets and a null payload; a file cut short or not Matroska raises
-ValueError; extra columns are ignored.
+text has a file; null media gives no packets and nulls; a file cut short or not Matroska gives nulls and an error that
+says why (parse raises ValueError); repeated rows give equal rows; an empty table gives an empty one; a very long text
+is one file of many clusters, read whole; extra columns are ignored by the writer and kept by the reader.
 """
 
 from __future__ import annotations
@@ -25,8 +26,8 @@ from nearest_groups.llm.common import arrow_map, text_of
 EBML, SEGMENT, SEEK_HEAD, INFO, TRACKS, CLUSTER, CUES = 0x1A45DFA3, 0x18538067, 0x114D9B74, 0x1549A966, 0x1654AE6B, 0x1F43B675, 0x1C53BB6B
 EBML_VERSION, EBML_READ_VERSION, EBML_MAX_ID, EBML_MAX_SIZE, DOC_TYPE, DOC_VERSION, DOC_READ_VERSION = 0x4286, 0x42F7, 0x42F2, 0x42F3, 0x4282, 0x4287, 0x4285
 TIMESTAMP_SCALE, DURATION, MUXER, WRITER = 0x2AD7B1, 0x4489, 0x4D80, 0x5741
-TRACK_ENTRY, TRACK_NUMBER, TRACK_UID, TRACK_TYPE, FLAG_LACING, CODEC_ID, AUDIO, SAMPLING, CHANNELS, BIT_DEPTH = 0xAE, 0xD7, 0x73C5, 0x83, 0x9C, 0x86, 0xE1, 0xB5, 0x9F, 0x6264
-TIMESTAMP, SIMPLE_BLOCK, BLOCK_GROUP, BLOCK = 0xE7, 0xA3, 0xA0, 0xA1
+TRACK_ENTRY, TRACK_NUMBER, TRACK_UID, TRACK_TYPE, FLAG_LACING, CODEC_ID, AUDIO, SAMPLING, CHANNELS, BIT_DEPTH, FRAME_DURATION = 0xAE, 0xD7, 0x73C5, 0x83, 0x9C, 0x86, 0xE1, 0xB5, 0x9F, 0x6264, 0x23E383
+TIMESTAMP, SIMPLE_BLOCK, BLOCK_GROUP, BLOCK, REFERENCE = 0xE7, 0xA3, 0xA0, 0xA1, 0xFB
 CUE_POINT, CUE_TIME, CUE_POSITIONS, CUE_TRACK, CUE_CLUSTER = 0xBB, 0xB3, 0xB7, 0xF7, 0xF1
 VOID, CRC = 0xEC, 0xBF
 
@@ -182,11 +183,14 @@ def _block(media: Media, data: bytes, a: int, b: int, base: int, key: bool | Non
     sizes.append(b - at - sum(sizes))
     if min(sizes) < 0:
         raise ValueError(f"the block at byte {a} has wrong frame sizes")
-    rate = media.tracks.get(track, {}).get("rate", 0)
-    lead = 0
-    for n in sizes:
-        when = (base + offset) * media.scale // 1_000_000 + (lead * 1000 // int(rate) if rate else 0)
-        media.packets.append((len(media.clusters) - 1, track, when, at, at + n, kind, bool(flags & 0x80) if key is None else key))
+    # frames of a lace follow one another by the track's frame duration, or by the samples that a PCM frame holds
+    own = media.tracks.get(track, {})
+    nanos = own.get("frame", 0)
+    a_second = own.get("rate", 0.0) * own.get("channels", 1) * own.get("bits", 0) / 8 if own.get("codec", "").startswith("A_PCM") else 0.0
+    start, lead = (base + offset) * media.scale, 0
+    for i, n in enumerate(sizes):
+        later = i * nanos if nanos else int(lead * 1_000_000_000 // a_second) if a_second else 0
+        media.packets.append((len(media.clusters) - 1, track, (start + later) // 1_000_000, at, at + n, kind, bool(flags & 0x80) if key is None else key))
         at, lead = at + n, lead + n
 
 
@@ -220,9 +224,11 @@ def parse(data: bytes) -> Media:
                     elif kk == SIMPLE_BLOCK:
                         _block(media, data, p, q, base, None)
                     elif kk == BLOCK_GROUP:
-                        for k3, _, r, s in elements(data, p, q):
+                        inside = list(elements(data, p, q))
+                        whole = all(k3 != REFERENCE for k3, *_ in inside)  # a block that refers to no other is a key frame
+                        for k3, _, r, s in inside:
                             if k3 == BLOCK:
-                                _block(media, data, r, s, base, False)
+                                _block(media, data, r, s, base, whole)
             elif k == CUES:
                 for kk, _, p, q in elements(data, x, y):
                     if kk == CUE_POINT:
@@ -233,12 +239,14 @@ def parse(data: bytes) -> Media:
 
 
 def _track(media: Media, data: bytes, a: int, b: int) -> None:
-    own = {"number": 0, "codec": "", "type": 0, "rate": 0.0, "channels": 1, "bits": 0}
+    own = {"number": 0, "codec": "", "type": 0, "rate": 0.0, "channels": 1, "bits": 0, "frame": 0}
     for key, _, p, q in elements(data, a, b):
         if key == TRACK_NUMBER:
             own["number"] = _int(data, p, q)
         elif key == TRACK_TYPE:
             own["type"] = _int(data, p, q)
+        elif key == FRAME_DURATION:
+            own["frame"] = _int(data, p, q)
         elif key == CODEC_ID:
             own["codec"] = data[p:q].rstrip(b"\0").decode("ascii", "replace")
         elif key == AUDIO:
@@ -271,8 +279,8 @@ def payload_of(text: str) -> bytes:
     return data + bytes(-len(data) % 64 if data else 64)
 
 
-def read_back(data: bytes) -> tuple[bytes, str]:
-    """The samples of all packets in order, and features of the container and of the signal."""
+def read_back(data: bytes) -> tuple[bytes, str, list[tuple]]:
+    """The samples of all packets in order, features of the container and of the signal, and the packets."""
     media = parse(data)
     payload = b"".join([data[p[3] : p[4]] for p in media.packets])
     sample = np.frombuffer(payload, np.uint8)
@@ -285,7 +293,7 @@ def read_back(data: bytes) -> tuple[bytes, str]:
         f"tracks={len(media.tracks)};clusters={len(media.clusters)};packets={len(media.packets)};lacing={lacings};cues={len(media.cues)};cues_sound={int(sound)}"
         f";ms={len(sample) * 1000 // RATE};mean={float(level.mean()) if len(level) else 0:.4f};rms={float(np.sqrt((level * level).mean())) if len(level) else 0:.4f}"
         f";crossings={int((np.diff(level >= 0)).sum())};bits={float(-(share * np.log2(share)).sum()):.4f}"
-    )
+    ), media.packets
 
 
 def store_texts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -303,34 +311,47 @@ def store_texts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     return arrow_map(df.select(F.col(id_col), text_of(text_col).alias("text")), make, f"`{id_col}` {kind}, n_bytes bigint, media binary")
 
 
+#: A packet's columns in read_media and packet_table.
+PACKET = {"cluster": "int", "track": "int", "timestamp_ms": "bigint", "byte_start": "bigint", "byte_end": "bigint", "lacing": "string", "key_frame": "boolean"}
+_READ = ("payload", "feature", "packets", "error")
+
+
+def _packet_arrays(found: list[list[tuple] | None]) -> pa.ListArray:
+    """The packets of each file as list<struct>; None gives null."""
+    flat = [p for ps in found for p in ps or ()]
+    columns = list(zip(*flat, strict=True)) or [[]] * 7
+    kinds = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_())
+    lacing = np.array(LACING_NAMES, object)[np.array(columns[5], int)].tolist()
+    parts = [pa.array(lacing if n == "lacing" else c, k) for n, c, k in zip(PACKET, columns, kinds, strict=True)]
+    ends = np.cumsum([0, *[len(ps or ()) for ps in found]])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.StructArray.from_arrays(parts, list(PACKET)), mask=pa.array([ps is None for ps in found]))
+
+
 def read_media(df: DataFrame, media_col: str = "media") -> DataFrame:
-    """df with payload binary and feature string read from its files; null media gives nulls."""
+    """df with payload binary, feature string, packets array<struct> and error string, read from its files."""
+
+    def read(data: bytes | None) -> tuple:
+        try:
+            return (None, None, None, None) if data is None else (*read_back(data), None)
+        except (ValueError, IndexError, struct.error) as e:
+            return None, None, None, str(e) or "cut short"
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            found = [(None, None) if (x := m.as_py()) is None else read_back(x) for m in batch.column(names.index(media_col))]
-            return pa.RecordBatch.from_arrays([*batch.columns, pa.array([f[0] for f in found], pa.binary()), pa.array([f[1] for f in found], pa.string())], [*names, "payload", "feature"])
+            found = list(zip(*[read(m.as_py()) for m in batch.column(names.index(media_col))], strict=True)) or [[]] * 4
+            read_columns = [pa.array(found[0], pa.binary()), pa.array(found[1], pa.string()), _packet_arrays(list(found[2])), pa.array(found[3], pa.string())]
+            return pa.RecordBatch.from_arrays([*batch.columns, *read_columns], [*names, *_READ])
 
         return step
 
-    df = df.drop("payload", "feature")
+    df = df.drop(*_READ)
     names = df.columns
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
-    return arrow_map(df, make, f"{schema}, payload binary, feature string")
+    packet = ", ".join(f"{n}: {k}" for n, k in PACKET.items())
+    return arrow_map(df, make, f"{schema}, payload binary, feature string, packets array<struct<{packet}>>, error string")
 
 
 def packet_table(df: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
     """One row for each packet: file id, number, cluster, track, timestamp in ms, byte range, lacing, key frame."""
-
-    def make():
-        def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            rows = [(i.as_py(), n, *p[:5], LACING_NAMES[p[5]], p[6]) for i, m in zip(batch.column(0), batch.column(1), strict=True) if m.is_valid for n, p in enumerate(parse(m.as_py()).packets)]
-            columns = list(zip(*rows, strict=True)) or [[]] * 9
-            kinds = [batch.schema.field(0).type, pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_()]
-            names = [id_col, "packet", "cluster", "track", "timestamp_ms", "byte_start", "byte_end", "lacing", "key_frame"]
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names)
-
-        return step
-
-    kind = df.schema[id_col].dataType.simpleString()
-    return arrow_map(df.select(id_col, media_col), make, f"`{id_col}` {kind}, packet int, cluster int, track int, timestamp_ms bigint, byte_start bigint, byte_end bigint, lacing string, key_frame boolean")
+    read = read_media(df.select(id_col, media_col), media_col)
+    return read.select(id_col, F.posexplode("packets").alias("packet", "p")).select(id_col, "packet", "p.*")
