@@ -8,11 +8,13 @@ similarity, sum of minima over sum of maxima; the share of agreeing samples esti
 
 Cases: null text counts as empty; a text without words is the set of one special term, so such texts are alike
 and unlike others; equal texts have equal fingerprints; repeated ids are neighbours in the order of their
-texts; null ids come first; extra columns are ignored.
+texts; null ids come first; extra columns are ignored; an empty table gives an empty one. Very long texts are sampled
+whole, BLOCK terms at a time.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -31,6 +33,8 @@ _EMPTY = "\x00empty"
 _M1, _M2, _STEP = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
 #: Terms whose draws are made at once: 4096 terms of 64 samples take 2 MB an array.
 BLOCK = 4096
+#: Bytes of text that one part of the ordered table holds, so long as there are no more than MOST_PARTS.
+PART_BYTES, MOST_PARTS = 8 << 20, 100_000
 
 
 def _mix(z: np.ndarray) -> np.ndarray:
@@ -113,11 +117,14 @@ def in_order(df: DataFrame, id_col: str, parts: int) -> DataFrame:
     Bounds are sampled quantiles, at most `parts`; the heads are one row a part.
     """
     docs = df.select(F.col(id_col).cast("bigint").alias("id"), text_of().alias("text"))
-    marks = sorted(set(docs.select("id").approxQuantile("id", [i / parts for i in range(1, parts)], 0.2 / parts))) if parts > 1 else []
+    marks = sorted(map(int, set(docs.select("id").approxQuantile("id", [i / parts for i in range(1, parts)], 0.2 / parts)))) if parts > 1 else []
     part = F.lit(0)
-    if marks:
-        bounds = F.array(*[F.lit(int(m)) for m in marks])
-        part = F.size(F.filter(bounds, lambda b: b <= F.coalesce(F.col("id"), F.lit(-(1 << 63)))))
+    if marks:  # a row's part is the number of marks up to its id, counted by blocks of marks and within one block
+        key, step = F.coalesce(F.col("id"), F.lit(-(1 << 63))), math.isqrt(len(marks)) + 1
+        blocks = [marks[i : i + step] for i in range(0, len(marks), step)]
+        count = lambda bounds: F.size(F.filter(bounds, lambda b: b <= key))
+        block = count(F.array(*[F.lit(b[0]) for b in blocks]))
+        part = F.when(block == 0, 0).otherwise((block - 1) * step + count(F.get(F.array(*[F.array(*map(F.lit, b)) for b in blocks]), F.greatest(block - 1, F.lit(0)))))
     docs = docs.withColumn("part", part)
     heads = [(r["part"], r["id"]) for r in docs.groupBy("part").agg(F.min(F.coalesce("id", F.lit(-(1 << 63)))).alias("id")).orderBy("part").collect()]
     if not heads:
@@ -130,11 +137,15 @@ def in_order(df: DataFrame, id_col: str, parts: int) -> DataFrame:
     return both.repartition(parts, "part").sortWithinPartitions("part", "extra", F.col("id").asc_nulls_first(), "text")
 
 
-def edited_pairs(df: DataFrame, id_col: str = "doc_id", n_samples: int = N_SAMPLES, parts: int = 64) -> DataFrame:
+def edited_pairs(df: DataFrame, id_col: str = "doc_id", n_samples: int = N_SAMPLES, parts: int | None = None) -> DataFrame:
     """Every row with its edited text and the samples of both, and how like they are to each other and to the next row's.
 
-    The edited text is the text whose last quarter, in code points, gives way to the beginning of the next row's.
+    The edited text is the text whose last quarter, in code points, gives way to the beginning of the next row's. The table
+    is ordered in so many parts as its texts have PART_BYTES, or as `parts` says.
     """
+    if parts is None:
+        size = df.agg(F.sum(F.octet_length(text_of()))).first()[0] or 0
+        parts = max(1, min(MOST_PARTS, -(-size // PART_BYTES)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[int, bool, int, str]] = []
