@@ -15,11 +15,12 @@
 5. A component's id is its smallest document id.
 
 Nothing is collected to the driver. A deep region of many rows is dealt out by chunks for its neighbours, and by
-blocks for the comparison; all its chunks share the hub.
+pairs of blocks for the comparison; all its chunks share the hub.
 
 Cases: null text counts as empty; texts without words have an empty set and stand alone; with fewer words than
 a shingle the whole sequence is the one shingle; rows of one id count as one document, whatever their texts; null ids stand alone with a null
-component; extra columns are ignored; empty tables give empty results.
+component; extra columns are ignored; empty tables give empty results; very long texts are read whole, their minima
+taken 2048 shingles at a time.
 """
 
 from __future__ import annotations
@@ -250,9 +251,12 @@ def _across_blocks(texts: DataFrame, rows: DataFrame, words_each: int, percent:
     found = texts.join(ids.hint("shuffle_hash"), "id", "left_semi").select("id", "text").mapInArrow(sets, "id bigint, s array<int>")
     sizes = rows.groupBy("hub").agg(F.count("*").alias("n"))
     full = written(rows.join(found, "id").join(sizes, "hub").withColumn("block", F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / BLOCK_ROWS))))
-    packed = full.groupBy("hub", "block").agg(F.collect_list(F.struct("id", "component", "s")).alias("of"))  # BLOCK_ROWS rows or so
-    asked = full.where("not own").groupBy("hub", F.col("block").alias("other")).agg(F.collect_list(F.struct("id", "component", "s")).alias("asked"))
-    return asked.join(packed, "hub").select("asked", "of").mapInArrow(compare, "a bigint, b bigint")
+    packed = written(full.groupBy("hub", "block").agg(F.collect_list(F.struct("id", "component", "s")).alias("of")))  # BLOCK_ROWS rows or so
+    asked = full.where("not own").groupBy("hub", F.col("block").alias("other"), F.ceil(F.col("n") / BLOCK_ROWS).alias("blocks")).agg(F.collect_list(F.struct("id", "component", "s")).alias("asked"))
+    # every pair of blocks is a row of its own, dealt by the hub and one of its blocks, so a hub's work is spread over tasks
+    pairs = written(asked).withColumn("block", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
+    met = pairs.hint("shuffle_hash").join(packed, ["hub", "block"])
+    return met.select("asked", "of").mapInArrow(compare, "a bigint, b bigint")
 
 
 def _near_pairs(left: list[dict], right: list[dict], percent: int) -> list[tuple[int, int]]:
