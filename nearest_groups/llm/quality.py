@@ -7,7 +7,8 @@ The posterior of its pattern labels each document, and a linear scorer over hash
 soft labels from at most fit_rows documents. Documents whose score says junk are rejected.
 
 Cases: null text counts as empty; texts without words get no junk votes and are kept; if the votes are all
-alike, the prior decides and all documents are kept; repeated rows get equal scores; extra columns stay.
+alike, the prior decides and all documents are kept; repeated rows get equal scores; extra columns stay (score
+replaces a column quality, keep_fine leaves it as it was); very long texts are read whole; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -189,10 +190,10 @@ def _row(shapes: np.ndarray, measures: tuple[float, ...]) -> np.ndarray:
     return x
 
 
-def score(docs: DataFrame, model: dict) -> DataFrame:
-    """docs with column quality: 1 is fine, 0 is junk."""
+def score(docs: DataFrame, model: dict, name: str = "quality") -> DataFrame:
+    """docs with a column of that name: 1 is fine, 0 is junk."""
     shared = docs.sparkSession.sparkContext.broadcast(model["scorer"])
-    names = [c for c in docs.columns if c != "quality"]
+    names = [c for c in docs.columns if c != name]
     docs = docs.select(*names)
     at = names.index("text")
 
@@ -204,14 +205,17 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
                 out = np.ones(batch.num_rows)
             else:
                 out = 1 - linear.predict(np.stack([_row(*look(t or "", facts)[:2]) for t in batch.column(at).to_pylist()]), scorer)
-            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64())], [*names, "quality"])
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64())], [*names, name])
 
         return step
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return arrow_map(docs, make, f"{schema}, quality double")
+    return arrow_map(docs, make, f"{schema}, `{name}` double")
 
 
 def keep_fine(docs: DataFrame, threshold: float = 0.5, fit_rows: int = 20_000) -> DataFrame:
     """The documents whose score is at least the threshold, with all their columns."""
-    return score(docs, train(docs, fit_rows)).where(F.col("quality") >= threshold).drop("quality")
+    name = "quality"
+    while name in docs.columns:
+        name += "_"
+    return score(docs, train(docs, fit_rows), name).where(F.col(name) >= threshold).drop(name)

@@ -17,16 +17,20 @@ def op1_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("text_sha256"))
 
 
+#: Target weights of op4; nodes that are not named weigh 1.
+WEIGHTS = {"domain": {"domain0": 2.0, "domain3": 0.5}, "lang": {"en": 1.5, "de": 3.0}, "source": {"src0": 0.25, "src1": 4.0}}
+
+
 def op4_source_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The documents picked for half of all tokens, with how many epochs picked them."""
-    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "domain", "lang", "source", "n_tokens", "copies")
+    """The documents picked for half of all tokens by target weights, with how many epochs picked them."""
+    return mixing.mix(table(spark, sf_dir, "documents"), weights=WEIGHTS).select("doc_id", "domain", "lang", "source", "n_tokens", "copies")
 
 
 def op2_secret_owners(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Secrets in every document: the base kinds, and rare tokens that corpus-wide counts show to be owner-specific."""
     found = secrets.scan(table(spark, sf_dir, "documents"))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("bigint")
-    both = F.array_sort(F.transform(F.concat("base", "rare"), lambda s: F.struct(s["start"].alias("a"), F.array_position(F.array(*map(F.lit, ("assign", "access", "hex", "rare"))), s["kind"]).alias("b"), s["end"].alias("c"), s["kind"].alias("kind"))))
+    both = F.array_sort(F.transform(F.concat("base", "rare"), lambda s: F.struct(s["start"].alias("a"), F.array_position(F.array(*map(F.lit, ("assign", "access", "hex", "rare"))), s["kind"]).alias("b"), s["end"].alias("c"), s["kind"].alias("kind"), s["owners"].alias("owners"), s["repositories"].alias("repositories"))))
     spans = F.array_join(F.transform(both, lambda s: F.concat_ws(":", s["kind"], s["a"].cast("string"), s["c"].cast("string"))), ",")
     return found.select(
         "doc_id",
@@ -37,6 +41,7 @@ def op2_secret_owners(spark: SparkSession, sf_dir: str) -> DataFrame:
         spans.alias("spans"),
         "n_live",
         "n_copied",
+        F.array_join(F.transform(both, lambda s: F.concat_ws(":", s["owners"].cast("string"), s["repositories"].cast("string"))), ",").alias("owners_repositories"),
     )
 
 
@@ -62,7 +67,8 @@ def op5_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document stored as a Matroska file and read back; digests of the payload and of the file."""
+    """Every document stored as a Matroska file and read back; digests of the payload, of the file and of its packet table."""
+    packet = lambda p: F.concat_ws(":", *[p[c].cast("string") for c in matroska.PACKET])
     media = matroska.read_media(matroska.store_texts(table(spark, sf_dir, "documents")))
     return media.select(
         "doc_id",
@@ -73,6 +79,9 @@ def op6_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.octet_length("media").cast("long").alias("media_bytes"),
         F.sha2("media", 256).alias("media_sha256"),
         "feature",
+        F.size("packets").cast("long").alias("n_packets"),
+        F.sha2(F.array_join(F.transform("packets", packet), ","), 256).alias("packets_sha256"),
+        "error",
     )
 
 
@@ -110,5 +119,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_line_spread": line_dedup.SQL,
-        "op4_source_mixture": mixing.sql() + " SELECT doc_id, d3 AS domain, lang, source, n_tokens, copies FROM picked WHERE copies > 0",
+        "op4_source_mixture": mixing.sql(weights=WEIGHTS) + " SELECT doc_id, d3 AS domain, lang, source, n_tokens, copies FROM picked WHERE copies > 0",
     }

@@ -48,7 +48,7 @@ def rows() -> list[tuple]:
 def frame(spark, data=None, extra: bool = True):
     df = spark.createDataFrame(rows() if data is None else data, SCHEMA)
     if extra:  # extra columns, with names that operators use inside
-        df = df.selectExpr("*", "1 as id", "'z' as x", "2 as n", "3 as keys", "4 as first", "'t' as turn", "5 as line")
+        df = df.selectExpr("*", "1 as id", "'z' as x", "2 as n", "3 as keys", "4 as first", "'t' as turn", "5 as line", "6 as own", "7 as gone", "8 as _doc", "9 as _text", "10 as _gone", "11 as _domain", "12 as _end", "13 as _turn", "14 as _slice", "15 as slice", "16 as `of`", "17 as whole", "18 as upper")
     return df
 
 

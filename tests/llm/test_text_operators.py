@@ -77,7 +77,12 @@ def test_matroska_round_trip(spark):
     ordered = sorted(whole, key=lambda p: p["packet"])
     assert b"".join(media[p["byte_start"] : p["byte_end"]] for p in ordered) == matroska.payload_of(rows()[7][1])
     assert [p["timestamp_ms"] for p in ordered] == sorted(p["timestamp_ms"] for p in ordered)
+    assert all(p["key_frame"] for p in ordered)
     assert matroska.store_texts(empty(spark)).count() == 0
+    damaged = spark.createDataFrame([(1, bytearray(media[:-7])), (2, bytearray(b"plain")), (3, None), (4, bytearray(media))], "doc_id bigint, media binary")
+    told = {r["doc_id"]: r for r in matroska.read_media(damaged).collect()}
+    assert told[1]["error"] and told[2]["error"] and told[1]["payload"] is None and told[1]["packets"] is None
+    assert told[3]["error"] is None and told[3]["payload"] is None and told[4]["error"] is None and len(told[4]["packets"]) == len(whole)
 
 
 @pytest.mark.parametrize("kind", [1, 3])
@@ -97,6 +102,27 @@ def test_matroska_lacings_and_unknown_sizes(kind):
         matroska.parse(b"plain text")
 
 
+def test_matroska_key_frames_and_lace_times():
+    """A block that refers to no other is a key frame; frames of a lace follow by DefaultDuration, or by the samples of PCM."""
+    m, (body, reference) = matroska, (b"\x81\x00\x00\x04" + matroska.lace([b"a" * 40, b"b" * 40], 2), matroska.number(matroska.REFERENCE, 1))
+    for track, step in ((m.number(m.FRAME_DURATION, 20_000_000), 20), (m.element(m.CODEC_ID, b"A_PCM/INT/LIT") + m.element(m.AUDIO, m.element(m.SAMPLING, b"\x45\x7a\x00\x00") + m.number(m.CHANNELS, 2) + m.number(m.BIT_DEPTH, 16)), 2)):
+        entry = m.element(m.TRACKS, m.element(m.TRACK_ENTRY, m.number(m.TRACK_NUMBER, 1) + track))
+        groups = m.element(m.BLOCK_GROUP, m.element(m.BLOCK, body)) + m.element(m.BLOCK_GROUP, m.element(m.BLOCK, body) + reference)
+        data = m.element(m.EBML, m.element(m.DOC_TYPE, b"matroska")) + m.element(m.SEGMENT, entry + m.element(m.CLUSTER, m.number(m.TIMESTAMP, 100) + groups))
+        found = m.parse(data).packets
+        assert [(p[2], p[6]) for p in found] == [(100, True), (100 + step, True), (100, False), (100 + step, False)]
+
+
+def test_secrets_use_both_counts(spark):
+    """A value of one owner in very many repositories is a copied example; the same value in a few looks live."""
+    many = [(i, f"password=example{7} key ZZ9yyyyyyyyyyyyyyyyyyyyQ1", "en", "hot", 1) for i in range(12)]
+    few = [(100 + i, "password=mine12345 key XX9yyyyyyyyyyyyyyyyyyyyQ1", "en", "one", 1) for i in range(3)]
+    by_id = {r["doc_id"]: r for r in secrets.scan(frame(spark, many + few)).collect()}
+    assert by_id[0]["n_copied"] == 1 and by_id[0]["n_live"] == 0 and not by_id[0]["rare"]
+    assert by_id[100]["n_live"] == 1 and len(by_id[100]["rare"]) == 1
+    assert {(s["owners"], s["repositories"]) for s in by_id[0]["base"]} == {(1, 12)}
+
+
 def test_secrets_against_brute_force(spark):
     data = [
         (1, 'password = "hunter22x" token: abc Secret:\'A1b2C3d4\' api_key=passwd=zzzzzz1', "en", "a", 1),
@@ -131,17 +157,17 @@ def brute_lines(data, least):
     sites = {}
     for d, text, _, source, _ in data:
         for line in (text or "").split("\n"):
-            if line.strip(" "):
-                sites.setdefault(line.strip(" "), set()).add(source)
+            if line.strip(" \t\r\v\f"):
+                sites.setdefault(line.strip(" \t\r\v\f"), set()).add(source)
     common = {x for x, s in sites.items() if len(s) >= least}
     first = {}
     for d, text, *_ in data:
         for i, line in enumerate((text or "").split("\n")):
-            if d is not None and (x := line.strip(" ")) in common:
+            if d is not None and (x := line.strip(" \t\r\v\f")) in common:
                 first[x] = min(first.get(x, (d, i)), (d, i))
     out = []
     for d, text, *_ in data:
-        kept = [line for i, line in enumerate((text or "").split("\n")) if not ((x := line.strip(" ")) in common and first.get(x) != (d, i))]
+        kept = [line for i, line in enumerate((text or "").split("\n")) if not ((x := line.strip(" \t\r\v\f")) in common and first.get(x) != (d, i))]
         out.append((d, "\n".join(kept)))
     return out
 
