@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearest_groups.functions import curves
@@ -12,7 +12,8 @@ from nearest_groups.index.build import ranked
 def vocabulary(posted: DataFrame, min_df: int = 1) -> DataFrame:
     """word, df, bit: bits by falling frequency. The vocabulary is the frequent words only."""
     words = posted.groupBy("word").agg(F.count("*").alias("df")).where(F.col("df") >= min_df)
-    return words.withColumn("bit", F.row_number().over(Window.orderBy(F.desc("df"), "word")) - 1)
+    placed = ranked(words.withColumns({"all": F.lit("*"), "rare": -F.col("df")}), ["all"], ["rare", "word"], "bit")
+    return placed.select("word", "df", F.col("bit").cast("int").alias("bit"))
 
 
 def pack(posted: DataFrame, vocab: DataFrame, node_cap: int = 100, order: int = 16, annotate: str = "bitmap") -> DataFrame:

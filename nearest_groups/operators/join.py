@@ -71,15 +71,15 @@ def _kth_nearby(asked: DataFrame, pyramid: DataFrame, m: int, k: int, t: int, de
     return wide.withColumn("dist", dist).groupBy("query_id").agg(F.get(F.sort_array(F.collect_list("dist")), k - 1).alias("kth"))  # t^m values at most
 
 
-def cutoffs(queries: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False) -> DataFrame:
+def cutoffs(queries: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False, pyramid: DataFrame | None = None) -> DataFrame:
     """query_id, x, y, cutoff: an upper bound of each query's k-th distance; TOP where the samples make fewer than k groups."""
     t = math.ceil(k ** (1 / m)) + (m if distinct else 1)
     depth = depth or sample_depth(rows, m, 4 * t)
-    found = _kth_nearby(queries.withColumns({"px": F.col("x"), "py": F.col("y")}), _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct)
+    found = _kth_nearby(queries.withColumns({"px": F.col("x"), "py": F.col("y")}), pyramid if pyramid is not None else _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct)
     return queries.join(found, "query_id", "left").select("query_id", "x", "y", F.coalesce("kth", F.lit(TOP)).alias("cutoff"))
 
 
-def closer(bounded: DataFrame, near: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False) -> DataFrame:
+def closer(bounded: DataFrame, near: DataFrame, rows: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, depth: int | None = None, distinct: bool = False, pyramid: DataFrame | None = None) -> DataFrame:
     """Candidates under better cutoffs: groups around each query's nearest candidate bound the k-th distance too.
 
     Samples around the query alone are far apart where points are sparse; around a point there are others.
@@ -88,7 +88,7 @@ def closer(bounded: DataFrame, near: DataFrame, rows: DataFrame, m: int, k: int,
     depth = depth or sample_depth(rows, m, 4 * t)
     place = near.groupBy("query_id").agg(F.min_by(F.struct("x", "y"), F.struct("d", "object_id", "pos")).alias("p"))
     asked = bounded.select("query_id", "x", "y").join(place, "query_id").select("query_id", "x", "y", F.col("p.x").alias("px"), F.col("p.y").alias("py"))
-    found = _kth_nearby(asked, _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct).select("query_id", F.coalesce("kth", F.lit(TOP)).alias("kth"))
+    found = _kth_nearby(asked, pyramid if pyramid is not None else _sample_pyramid(rows, 4 * t, depth), m, k, t, depth, measure, metric, distinct).select("query_id", F.coalesce("kth", F.lit(TOP)).alias("kth"))
     factor = measure.radius_factor(m)
     better = near.join(found, "query_id").withColumn("cutoff", F.least("cutoff", "kth")).drop("kth")
     return better if factor == math.inf else better.where((F.col("cutoff") >= TOP) | (F.col("d") <= F.col("cutoff") * factor * (1 + 1e-9) + SLACK))
@@ -120,10 +120,13 @@ def relational(queries: DataFrame, points: DataFrame, sources: list[str], k: int
     """The default: joins only, top k by a window that Catalyst limits before and after the shuffle."""
     m = checked(sources, k)
     rows = kept_table(positions(points, sources))
-    bounded = kept_table(cutoffs(checked_queries(queries), rows, m, k, measure, metric, depth, distinct_members))
+    size = 4 * (math.ceil(k ** (1 / m)) + (m if distinct_members else 1))
+    depth = depth or sample_depth(rows, m, size)
+    pyramid = kept_table(_sample_pyramid(rows, size, depth))
+    bounded = kept_table(cutoffs(checked_queries(queries), rows, m, k, measure, metric, depth, distinct_members, pyramid))
     near = kept_table(candidates(bounded, rows, m, measure, metric))
     if m > 1:
-        near = kept_table(closer(bounded, near, rows, m, k, measure, metric, depth, distinct_members))
+        near = kept_table(closer(bounded, near, rows, m, k, measure, metric, depth, distinct_members, pyramid))
     sizes = {r["pos"]: r["count"] for r in near.groupBy("pos").count().collect()}
     return ranked_groups(compose(near, m, measure, metric, distinct_members, sizes), m, k)
 

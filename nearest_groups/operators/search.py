@@ -7,18 +7,21 @@ a budget refuses inputs too large for that.
 
 from __future__ import annotations
 
+import functools
 import math
+import operator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from nearest_groups.functions.bounds import floor_point, point_gap
 from nearest_groups.functions.curves import hilbert_number, zorder_number
 from nearest_groups.functions.measures import DEFAULT, Measure
 from nearest_groups.functions.metrics import L2, Metric, vector_l2
-from nearest_groups.index.build import BOX, leaf_directory, pack_curve
+from nearest_groups.index import store
+from nearest_groups.index.build import BOX, box_of, leaf_directory, pack_curve
 from nearest_groups.operators.common import SLACK, DIGITS, checked, compose, member, positions, ranked_groups, spread_and_reach
 from nearest_groups.plans import kernels
 from nearest_groups.session import kept_table
@@ -140,6 +143,40 @@ def kernel(
     return both.where("rank is not null").drop("name", "value"), both.where("name is not null").select("name", "value")
 
 
+def stored(
+    spark: SparkSession, path: str, q: tuple[float, float], sources: list[str], k: int, method: str = "curve", measure: Measure = DEFAULT, metric: Metric = L2,
+    leaf_cap: int = 10, order: int = 16, **options,
+) -> tuple[DataFrame, DataFrame]:
+    """Rows and counters of a search over an index stored by index.store.build: directory first, then the leaves that can matter.
+
+    The nearest leaves of each source, as many as make k groups, bootstrap the cutoff; the directory names the leaves within
+    its radius; only their points are read, by ranges on stored x and y that Parquet skips row groups by. method
+    'relational' joins these points; 'best_first' and 'curve' search trees over the leaves as they are stored.
+    """
+    m = checked(sources, k)
+    x, y = _at(q)
+    leaves = store.load_leaves(spark, path, list(dict.fromkeys(sources))).withColumn("gap", point_gap(x, y, box_of(), metric))
+    need = math.ceil(k ** (1 / m))
+    near = Window.partitionBy("source").orderBy("gap", "leaf_id")
+    before = F.coalesce(F.sum("n_objects").over(near.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    few = leaves.withColumn("place", F.row_number().over(near)).where(F.col("place") <= need).withColumn("before", before).where(F.col("before") < need)
+    first = [(r["source"], r["leaf_id"], *(r[c] for c in BOX)) for r in few.collect()]  # at most `need` leaves a source
+    points = store.load(spark, f"{path}/points", list(dict.fromkeys(sources)))
+    own = functools.reduce(operator.or_, [(F.col("source") == s) & (F.col("leaf_id") == leaf) for s, leaf, *_ in first], F.lit(False))
+    cutoff = seed_cutoff(points.where(own), q, sources, k, measure, metric)
+    factor = measure.radius_factor(m)
+    radius = cutoff * factor * (1 + 1e-12) + SLACK if factor < math.inf else math.inf
+    active = leaves if radius == math.inf else leaves.where(F.col("gap") <= radius)
+    ends = active.agg(F.min("x_lo"), F.min("y_lo"), F.max("x_hi"), F.max("y_hi")).first()
+    boxed = points if ends[0] is None else points.where(F.col("x").between(ends[0], ends[2]) & F.col("y").between(ends[1], ends[3]))
+    chosen = boxed.join(active.select("source", "leaf_id"), ["source", "leaf_id"], "left_semi")
+    read = active.agg(F.count("*").alias("value")).select(F.lit("leaves_active").alias("name"), "value")
+    if method == "relational":
+        return relational(chosen, q, sources, k, measure, metric), read
+    rows, counted = kernel(chosen, q, sources, k, method, measure, metric, leaf_cap, None, order, everything=True, **options)
+    return rows, counted.unionByName(read)
+
+
 def waves(
     points: DataFrame, q: tuple[float, float], sources: list[str], k: int, measure: Measure = DEFAULT, metric: Metric = L2,
     leaf_cap: int = 10, order: int = 16, curve: str = "hilbert", max_waves: int = 40,

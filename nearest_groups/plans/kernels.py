@@ -25,6 +25,10 @@ SLACK = 1e-9
 DIGITS = 9
 
 
+class BudgetExceeded(RuntimeError):
+    """A search met its limit of node sets or candidates before its answer was sure."""
+
+
 @dataclass
 class Tree:
     """Packed tree of one source: points, and for each level boxes [n, 4]; level 0 are leaves."""
@@ -190,12 +194,17 @@ def _widened(trees: Sequence[Tree], q: np.ndarray, k: int, metric: Metric) -> li
 
 def best_first(
     trees: Sequence[Tree], queries: Sequence[Sequence[float]], k: int, measure: Measure = DEFAULT, metric: Metric = L2,
-    partial_bound: str = "completed", bootstrap: bool = True, tight: bool = False, seed_cutoff: float = math.inf, max_sets: int | None = None,
+    partial_bound: str = "completed", bootstrap: bool = True, tight: bool = False, seed_cutoff: float = math.inf,
+    max_sets: int | None = None, max_candidates: int | None = None, on_budget: str = "raise",
 ) -> tuple[list[list[tuple]], Counter]:
     """Best-first descent for one query, or for all queries of a cell at once; the k best rows of each, and counters.
 
-    A set waits in a heap by floor, then by total area. The cell's cutoff is the largest of its queries'.
+    A set waits in a heap by floor, then by total area. The cell's cutoff is the largest of its queries'. The problem is
+    hard in the number of sources, so sets popped and groups evaluated can be limited: a search that meets a limit raises
+    BudgetExceeded, or with on_budget 'best_effort' stops with what it has and counts budget_hit, for an answer not exact.
     """
+    if on_budget not in ("raise", "best_effort"):
+        raise ValueError(f"no such on_budget: {on_budget}")
     queries = [np.asarray(q, float) for q in queries]
     best, count = [Best(q, k, measure, metric) for q in queries], Counter()
     if not all(t.height for t in trees) or not queries:
@@ -220,7 +229,9 @@ def best_first(
         if low > cutoff() + SLACK:
             break
         count["sets_popped"] += 1
-        if max_sets is not None and count["sets_popped"] > max_sets:
+        if (max_sets is not None and count["sets_popped"] > max_sets) or (max_candidates is not None and count["groups_evaluated"] > max_candidates):
+            if on_budget == "raise":
+                raise BudgetExceeded(f"{count['sets_popped']} node sets and {count['groups_evaluated']} groups without a sure answer")
             count["budget_hit"] = 1
             break
         for i, n in enumerate(nodes):

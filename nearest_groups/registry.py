@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearest_groups import more_queries
 from nearest_groups import oracles as O
 from nearest_groups.api import nearest_group_join, nearest_groups
 from nearest_groups.functions import bounds, curves, measures, metrics
@@ -372,7 +373,7 @@ def queries() -> dict[str, Query]:
         "offers_window_sliding": lambda spark, sf: _ntz(S.sliding(_offers(spark, sf))),
         "offers_session": lambda spark, sf: _ntz(S.sessions(_offers(spark, sf))),
     }
-    return out
+    return out | more_queries.queries()
 
 
 def _leaves(points: str, cap: int) -> str:
@@ -473,4 +474,4 @@ SELECT a.object_id AS id_1, {O.norm('l2', 'a.x', 'a.y', 'b.x', 'b.y')} AS d FROM
     out["offers_session"] = """WITH e AS (SELECT event_type AS source, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 5 MINUTE THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)),
 s AS (SELECT source, ts, sum(new) OVER (PARTITION BY source ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM e)
 SELECT min(ts) AS start, max(ts) + INTERVAL 5 MINUTE AS end, source, count(*) AS n FROM s GROUP BY source, s.n"""
-    return out
+    return out | more_queries.oracle_sql(_directory(customers, 10), out["keyword_bitmaps"])

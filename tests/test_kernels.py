@@ -204,8 +204,11 @@ def test_edges():
     assert [r[:2] for r in kernels.best_first(tiles(same, 2), [(0.0, 0.0)], 4)[0][0]] == exact(same, (0.0, 0.0), 4)
     with pytest.raises(ValueError):
         Measure("sum", "median", "min")
-    rows, count = kernels.best_first(tiles(points(1, 3, 60), 1), [(0.5, 0.5)], 3, max_sets=5)
+    _, count = kernels.best_first(tiles(points(1, 3, 60), 1), [(0.5, 0.5)], 3, max_sets=5, on_budget="best_effort")
     assert count["budget_hit"] == 1
+    for limits in ({"max_sets": 5}, {"max_candidates": 1}):
+        with pytest.raises(kernels.BudgetExceeded):
+            kernels.best_first(tiles(points(1, 3, 60), 1), [(0.5, 0.5)], 3, **limits)
 
 
 def test_growth_in_sources():
