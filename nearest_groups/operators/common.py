@@ -58,13 +58,66 @@ def low_bound(done: list[int], pending: list[int], measure: Measure, metric: Met
     return measure.of(spread, _fold(measure.reach, [*[F.col(f"d_{i}") for i in done], *[F.col(f"near_{i}") for i in pending]]))
 
 
+#: A leader's pair limit counts as at least this share of its query's widest one, so that a query uses few grids.
+LEAST_SHARE, GRIDS = 1 / 8, 4
+
+
+def leads(measure: Measure) -> bool:
+    """Whether led_groups holds for the measure: the reach is the leader's distance and adds to the spread."""
+    return measure.reach == "min" and measure.combine == "sum" and measure.spread in ("max", "sum")
+
+
+def led_groups(candidates: DataFrame, m: int, measure: Measure, metric: Metric, distinct_members: bool = False, only: Column | None = None) -> DataFrame:
+    """The groups by their leader, the member nearest to the query (the first of equals): the others lie within cutoff less
+    the leader's distance of it. So a far crowd has narrow pair limits even where its query's nearest outlier has a wide one.
+
+    A leader looks into nine cells of the grid whose width is its limit, rounded up to a power of two; other members stand
+    in their query's few grids. Queries without a cutoff have one cell. only: the candidates that may lead, if not all.
+    """
+    endless = F.col("cutoff") >= F.lit(1e300)
+    widest = F.greatest(F.col("cutoff") - F.col("near"), F.lit(0.0))
+    limit = F.greatest(F.col("cutoff") - F.col("d"), widest * LEAST_SHARE) * (1 + 1e-9) + SLACK
+    top = F.ceil(F.log2(widest * (1 + 1e-9) + SLACK)).cast("int")
+    width = F.when(~F.col("endless"), F.pow(F.lit(2.0), F.col("grid")))
+    cell = lambda c: F.coalesce(F.floor(F.col(c) / width), F.lit(0)).cast("bigint")
+    least = candidates.groupBy("query_id").agg(F.min("d").alias("near"))  # one row a query
+    rows = candidates.join(least, "query_id").withColumn("endless", endless)
+    around = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
+    spots = F.when(F.col("endless"), F.slice(around, 5, 1)).otherwise(around)
+    leaders = (rows if only is None else rows.where(only)).withColumn("grid", F.when(F.col("endless"), 0).otherwise(F.ceil(F.log2(limit)).cast("int"))).withColumns({"lx": cell("x"), "ly": cell("y")})
+    grids = F.when(F.col("endless"), F.array(F.lit(0))).otherwise(F.sequence(top - GRIDS + 1, top))
+    others = rows.withColumn("grid", F.explode(grids)).withColumns({"gx": cell("x"), "gy": cell("y")})
+    spread, reach = spread_and_reach(m, measure, metric)
+    out = None
+    for lead in range(1, m + 1):
+        keys, done = ["query_id", "grid", "gx", "gy"], [lead]
+        groups = member(lead, leaders, "query_id", "cutoff", "endless", "grid", "lx", "ly")
+        for pos in (p for p in range(1, m + 1) if p != lead):
+            groups = groups.withColumn("c", F.explode(spots)).withColumns({"gx": F.col("lx") + F.col("c.i"), "gy": F.col("ly") + F.col("c.j")}).drop("c")
+            groups = groups.join(member(pos, others, *keys), keys).drop("gx", "gy")
+            groups = groups.where(F.col(f"d_{pos}") > F.col(f"d_{lead}") if pos < lead else F.col(f"d_{pos}") >= F.col(f"d_{lead}"))
+            done.append(pos)
+            pairs = _fold(measure.spread, pair_distances(sorted(done), metric))
+            groups = groups.where(pairs + F.col(f"d_{lead}") <= F.col("cutoff") + SLACK)
+            if distinct_members:
+                for other in done[:-1]:
+                    groups = groups.where(F.col(f"id_{other}") != F.col(f"id_{pos}"))
+        groups = groups.withColumns({"spread": spread, "reach": reach}).withColumn("dist", measure.of(F.col("spread"), F.col("reach")))
+        groups = groups.where(F.col("dist") <= F.col("cutoff") + SLACK).select("query_id", *[f"id_{i}" for i in range(1, m + 1)], "spread", "reach", "dist")
+        out = groups if out is None else out.unionByName(groups)
+    return out
+
+
 def compose(candidates: DataFrame, m: int, measure: Measure, metric: Metric, distinct_members: bool = False, counts: dict[int, int] | None = None, nearest: dict[int, float] | None = None) -> DataFrame:
     """All groups within their query's cutoff. candidates: query_id, cutoff, pos, object_id, x, y, d.
 
-    Joins one position at a time, the smallest first, on the query and, where the measure bounds pairs, on grid
-    cells of the pair limit's width, so that no nested loop is needed. Each step drops what its bound excludes.
+    Joins one position at a time on the query and, where the measure bounds pairs, on grid cells, so that no nested loop
+    is needed. Each step drops what its bound excludes. Where reach is the least distance and adds to the spread, each
+    member in turn leads (led_groups); else the smallest position comes first and one pair limit holds for a query.
     counts and nearest: candidates and least distance of each position, where known (nearest: of a single query).
     """
+    if m > 1 and nearest is None and leads(measure):
+        return led_groups(candidates, m, measure, metric, distinct_members)
     order = sorted(range(1, m + 1), key=lambda i: (counts or {}).get(i, 0))
     near = [f"near_{i}" for i in range(1, m + 1)]
     if nearest is not None:

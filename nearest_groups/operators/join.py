@@ -18,7 +18,7 @@ from nearest_groups.functions import curves
 from nearest_groups.functions.measures import DEFAULT, Measure
 from nearest_groups.functions.metrics import L2, Metric
 from nearest_groups.index.build import ranked
-from nearest_groups.operators.common import SLACK, checked, compose, positions, ranked_groups, spread_and_reach
+from nearest_groups.operators.common import SLACK, checked, compose, leads, led_groups, positions, ranked_groups, spread_and_reach
 from nearest_groups.operators.search import result_schema
 from nearest_groups.plans import kernels
 from nearest_groups.session import kept_table
@@ -34,14 +34,20 @@ def checked_queries(queries: DataFrame) -> DataFrame:
 
 
 def _sample_pyramid(rows: DataFrame, size: int, depth: int) -> DataFrame:
-    """(pos, level, cell, s, n): up to `size` points of every cell of every level; a level comes from the next finer one."""
-    out, level = None, rows.select("pos", F.struct("object_id", "x", "y").alias("p"), curves.zorder(F.col("x"), F.col("y"), depth).alias("cell"))
-    for number in range(depth, -1, -1):
-        some = level.withColumn("n", F.row_number().over(Window.partitionBy("pos", "cell").orderBy(F.xxhash64("p.object_id"), "p"))).where(F.col("n") <= size).drop("n")
-        packed = some.groupBy("pos", "cell").agg(F.collect_list("p").alias("s")).select("pos", F.lit(number).alias("level"), "cell", "s", F.size("s").alias("n"))
-        out = packed if out is None else out.unionByName(packed)
-        level = some.withColumn("cell", F.shiftright("cell", 2))
-    return out
+    """(pos, level, cell, s, n): up to `size` points of every cell of every level, in one pass over the points.
+
+    A point's hash says from which level down it takes part: a level's share of a source is what gives its cells about
+    twice `size` points on average, so a point stands in one or two levels, and level 0 has points of every source.
+    """
+    sizes = F.broadcast(rows.groupBy("pos").agg(F.count("*").alias("total")))  # a row a source
+    share = (F.pmod(F.xxhash64("object_id"), F.lit(1 << 30)) + 1) / float(1 << 30)
+    low = F.greatest(F.lit(0), F.ceil(F.log2(share * F.col("total") / float(2 * size)) / 2.0).cast("int"))
+    part = rows.join(sizes, "pos").select("pos", F.struct("object_id", "x", "y").alias("p"), curves.zorder(F.col("x"), F.col("y"), depth).alias("z"), low.alias("low")).where(F.col("low") <= depth)
+    placed = part.withColumn("level", F.explode(F.sequence(F.col("low"), F.lit(depth))))
+    placed = placed.withColumn("cell", F.call_function("shiftright", F.col("z"), (2 * (depth - F.col("level"))).cast("int")))
+    order = Window.partitionBy("pos", "level", "cell").orderBy(F.xxhash64("p.object_id"), "p")
+    some = placed.withColumn("n", F.row_number().over(order)).where(F.col("n") <= size)
+    return some.groupBy("pos", "level", "cell").agg(F.collect_list("p").alias("s")).withColumn("n", F.size("s"))
 
 
 def sample_depth(rows: DataFrame, m: int, size: int) -> int:
@@ -94,6 +100,27 @@ def closer(bounded: DataFrame, near: DataFrame, rows: DataFrame, m: int, k: int,
     return better if factor == math.inf else better.where((F.col("cutoff") >= TOP) | (F.col("d") <= F.col("cutoff") * factor * (1 + 1e-9) + SLACK))
 
 
+#: Leaders that the last cutoff is taken from: the nearest of each source, and one candidate in so many.
+PROBES, PROBE_SHARE = 8, 32
+
+
+def tightened(near: DataFrame, m: int, k: int, measure: Measure = DEFAULT, metric: Metric = L2, distinct: bool = False) -> DataFrame:
+    """Candidates under the k-th distance of the groups that a few of them lead: the nearest ones and a share by hash.
+
+    Samples bound a query badly whose nearest candidate stands alone; some candidate in the crowd behind it does better.
+    """
+    if not leads(measure):
+        return near
+    place = F.row_number().over(Window.partitionBy("query_id", "pos").orderBy("d", "object_id"))
+    marked = near.withColumn("probe", (place <= PROBES) | (F.pmod(F.xxhash64("object_id"), F.lit(PROBE_SHARE)) == 0))
+    groups = led_groups(marked, m, measure, metric, distinct, F.col("probe"))
+    kth = F.row_number().over(Window.partitionBy("query_id").orderBy("dist"))
+    found = groups.select("query_id", "dist").withColumn("n", kth).where(F.col("n") <= k).groupBy("query_id").agg(F.max("dist").alias("kth"), F.count("*").alias("n")).where(F.col("n") == k)
+    factor = measure.radius_factor(m)
+    better = near.join(found.select("query_id", "kth"), "query_id", "left").withColumn("cutoff", F.least("cutoff", "kth")).drop("kth")
+    return better.where((F.col("cutoff") >= TOP) | (F.col("d") <= F.col("cutoff") * factor * (1 + 1e-9) + SLACK))
+
+
 def candidates(bounded: DataFrame, rows: DataFrame, m: int, measure: Measure = DEFAULT, metric: Metric = L2, most_levels: int = 40) -> DataFrame:
     """query_id, cutoff, pos, object_id, x, y, d of the points within each query's radius.
 
@@ -127,6 +154,7 @@ def relational(queries: DataFrame, points: DataFrame, sources: list[str], k: int
     near = kept_table(candidates(bounded, rows, m, measure, metric))
     if m > 1:
         near = kept_table(closer(bounded, near, rows, m, k, measure, metric, depth, distinct_members, pyramid))
+        near = kept_table(tightened(near, m, k, measure, metric, distinct_members)) if leads(measure) else near
     sizes = {r["pos"]: r["count"] for r in near.groupBy("pos").count().collect()}
     return ranked_groups(compose(near, m, measure, metric, distinct_members, sizes), m, k)
 

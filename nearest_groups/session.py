@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -21,9 +22,11 @@ _own: dict[str, str] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the cluster shares, spark.checkpoint.dir; a temporary one where it is unset, as in tests."""
+    """The folder that the cluster shares, spark.checkpoint.dir; only a local session gets a temporary one where it is unset, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = _own.setdefault(spark.sparkContext.applicationId, "") or "file://" + tempfile.mkdtemp(prefix="ng-shared-")
         _own[spark.sparkContext.applicationId] = found
     return found.rstrip("/")

@@ -6,6 +6,7 @@ offers by the watermark and recomputes the subscribers that new or expired offer
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -18,7 +19,7 @@ from nearest_groups.operators import join
 from nearest_groups.operators.common import checked
 from nearest_groups.operators.search import result_schema
 from nearest_groups.plans import kernels
-from nearest_groups.session import kept_table
+from nearest_groups.session import kept_table, shared_folder
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -65,23 +66,57 @@ def close_pairs(left: DataFrame, right: DataFrame, minutes: int = 10, late: str
 class Board:
     """Micro-batch upkeep of all subscribers' groups, for foreachBatch.
 
-    State is two tables in the shared folder: valid offers, and the groups. A batch can better a subscriber's groups
-    only with a new offer within the present cutoff, and worsen them only by an expired member; only such subscribers
-    are joined again. Without expiry of offers nothing is ever recomputed in vain.
+    State is two tables in a folder, named by the batch that made them: valid offers, and the groups. A third, written last,
+    says that a batch is done and which event time it has seen; a new Board on the same folder goes on from the last batch
+    done, and a batch that comes again changes nothing. So state and stream checkpoint survive a lost driver together.
+    A batch can better a subscriber's groups only with a new offer within the present cutoff, and worsen them only by an
+    expired member; only such subscribers are joined again. Without expiry of offers nothing is recomputed in vain.
     """
 
-    def __init__(self, subscribers: DataFrame, sources: list[str], k: int, measure: Measure = DEFAULT):
+    def __init__(self, subscribers: DataFrame, sources: list[str], k: int, measure: Measure = DEFAULT, folder: str | None = None):
         self.subscribers, self.sources, self.k, self.measure = kept_table(subscribers), sources, k, measure
         self.m = checked(sources, k)
+        self.spark = subscribers.sparkSession
+        self.folder = folder or f"{shared_folder(self.spark)}/board-{uuid.uuid4().hex}"
         self.offers: DataFrame | None = None
         self.groups: DataFrame | None = None
+        self.now, self.version = None, -1
         self.recomputed: list[int] = []
+        self._resume()
+
+    def _files(self):
+        where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.folder)
+        return where, where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+
+    def _resume(self) -> None:
+        where, files = self._files()
+        done = [int(f.getPath().getName().removeprefix("done-")) for f in files.listStatus(where) if f.getPath().getName().startswith("done-")] if files.exists(where) else []
+        if done:
+            self._read(max(done))
+            self.now = self.spark.read.parquet(f"{self.folder}/done-{self.version}").first()["now"]
+
+    def _read(self, number: int) -> None:
+        self.version = number
+        self.offers, self.groups = (self.spark.read.parquet(f"{self.folder}/{kind}-{number}") for kind in ("offers", "groups"))
+
+    def _commit(self, number: int, offers: DataFrame, groups: DataFrame) -> None:
+        """Both tables, then the mark; what the batch before left goes when the mark stands."""
+        before = self.version
+        for kind, df in (("offers", offers), ("groups", groups), ("done", self.spark.createDataFrame([(self.now,)], "now timestamp"))):
+            df.write.mode("overwrite").parquet(f"{self.folder}/{kind}-{number}")
+        self._read(number)
+        where, files = self._files()
+        for kind in ("done", "offers", "groups") if before >= 0 else ():
+            files.delete(self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{kind}-{before}"), True)
 
     def __call__(self, batch: DataFrame, number: int) -> None:
+        if number <= self.version:
+            return
         new = kept_table(batch.where(F.col("source").isin(self.sources)).dropDuplicates(["event_id"]))
         now = new.agg(F.max("ts")).first()[0]
         if now is None:
             return
+        self.now = now = now if self.now is None else max(now, self.now)  # the latest event time seen, so files may come in any order
         before = self.offers
         every = new if before is None else before.unionByName(new.join(before.select("event_id"), "event_id", "left_anti"))
         gone = every.where(F.col("valid_until") <= F.lit(now)).select("event_id")
@@ -100,8 +135,7 @@ class Board:
         points = kept.select("source", F.col("event_id").alias("object_id"), "x", "y")
         fresh = join.relational(touched, points, self.sources, self.k, self.measure)
         old = None if self.groups is None else self.groups.join(touched.select("query_id"), "query_id", "left_anti")
-        self.groups = kept_table(fresh if old is None else old.select(*fresh.columns).unionByName(fresh))
-        self.offers = kept
+        self._commit(number, kept, fresh if old is None else old.select(*fresh.columns).unionByName(fresh))
 
 
 class CellBoard(StatefulProcessor):
@@ -150,8 +184,8 @@ def cell_board(offers: DataFrame, subscribers: dict[int, list[tuple[int, float,
 
 
 def run_board(spark: SparkSession, path: str, subscribers: DataFrame, sources: list[str], k: int, checkpoint: str, valid_for: str = "3650 days") -> Board:
-    """Drive a Board with all files under the path, a batch for each; returns it at the end."""
-    board = Board(subscribers, sources, k)
+    """Drive a Board with all files under the path, a batch for each; returns it at the end. Its state lies beside the checkpoint."""
+    board = Board(subscribers, sources, k, folder=f"{checkpoint}-state")
     query = offers_of(event_stream(spark, path), valid_for).writeStream.foreachBatch(board).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return board

@@ -19,7 +19,7 @@ from nearest_groups.sources import views as V
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
-SKIP = {"ngq_large_lines", "stream_equals_batch"}  # slow; the driver compares them
+SKIP = {"ngq_large_lines", "stream_equals_batch", "stream_expiry"}  # slow; the driver compares them
 
 
 def table(spark, rows):
@@ -260,3 +260,33 @@ def test_sql_surface(spark):
     got = spark.sql(f"SELECT * FROM nearest_groups_tvf(TABLE(points) WITH SINGLE PARTITION, 0.5D, 0.5D, 4, '{','.join(names)}')")
     assert tidy(got) == tidy(nearest_groups(V.customer_points(spark, SF), (0.5, 0.5), names, 4))
     assert spark.sql("SELECT group_distance_2(0D, 0D, 1D, 0D, 0D, 2D)").first()[0] == math.sqrt(5) + 1
+
+
+@pytest.mark.parametrize(("m", "distinct"), [(2, False), (2, True), (3, False)])
+def test_led_groups_equal_exhaustive(spark, m, distinct):
+    """Queries far outside and inside, tied positions, an outlier near the far query."""
+    from nearest_groups.operators.common import compose, ranked_groups
+
+    r = np.random.default_rng(m)
+    rows = [(s, i, round(float(x), 1), round(float(y), 1)) for s in "abc"[:m] for i, (x, y) in enumerate(r.random((25, 2)))] + [("a", 99, 4.0, 4.0)]
+    points = table(spark, rows)
+    names = ["a", "a", "b"][:m] if distinct else list("abc"[:m])
+    for q in ((0.5, 0.5), (5.0, 5.0)):
+        got = tidy(join.relational(spark.createDataFrame([(1, *q)], "query_id bigint, x double, y double"), points, names, 7, distinct_members=distinct))
+        assert got == tidy(nearest_groups(points, q, names, 7, "exhaustive", distinct_members=distinct))
+
+
+def test_stored_index_reads_by_ranges(spark, tmp_path):
+    """The search over a stored index pushes ranges of x and y and the source into the scan."""
+    from nearest_groups.operators.common import positions
+
+    points = V.customer_points(spark, SF)
+    store.build(points, str(tmp_path / "i"), 4)
+    near = search.within(positions(store.load(spark, str(tmp_path / "i/points"), ["BUILDING"]), ["BUILDING"]), (0.5, 0.5), 0.1, metrics.L2)
+    plan = near._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(x," in plan and "LessThanOrEqual(y," in plan and "PartitionFilters: [" in plan and "BUILDING" in plan
+    for method in ("relational", "best_first", "curve"):
+        rows, counted = search.stored(spark, str(tmp_path / "i"), (0.3, 0.6), ["BUILDING", "AUTOMOBILE"], 4, method, leaf_cap=4)
+        assert tidy(rows) == tidy(nearest_groups(points, (0.3, 0.6), ["BUILDING", "AUTOMOBILE"], 4, "exhaustive"))
+        assert counted.where("name = 'leaves_active'").first()["value"] > 0
+    assert tidy(search.stored(spark, str(tmp_path / "i"), (0.3, 0.6), ["BUILDING", "none"], 4, "curve")[0]) == []

@@ -34,6 +34,25 @@ def test_board_drops_expired_offers(spark, tmp_path):
     assert groups(board.groups) == groups(nearest_group_join(queries, live, ["view", "purchase"], 2))
 
 
+def test_board_goes_on_after_a_lost_driver(spark, tmp_path):
+    """A new Board on the old folder and checkpoint takes up the last batch done; a batch that comes again changes nothing."""
+    events = V.read(spark, SF, "events")
+    queries = V.supplier_queries(spark, SF).limit(4)
+    cut = "TIMESTAMP_NTZ'2024-01-16 00:00:00'"
+    where = str(tmp_path / "in")
+    events.where(f"ts < {cut}").coalesce(1).write.parquet(where)
+    first = S.run_board(spark, where, queries, ["view", "purchase"], 2, str(tmp_path / "check"))
+    kept = groups(first.groups)
+    assert first.version >= 0
+    again = S.Board(queries, ["view", "purchase"], 2, folder=first.folder)
+    assert groups(again.groups) == kept and again.now == first.now
+    again(S.offers_of(events), first.version)
+    assert groups(again.groups) == kept
+    events.where(f"ts >= {cut}").coalesce(1).write.mode("append").parquet(where)
+    last = S.run_board(spark, where, queries, ["view", "purchase"], 2, str(tmp_path / "check"))
+    assert groups(last.groups) == groups(nearest_group_join(queries, V.event_points(spark, SF), ["view", "purchase"], 2))
+
+
 def test_windows_in_a_stream(spark, tmp_path):
     split(spark, str(tmp_path / "in"), 3)
     stream = S.offers_of(S.event_stream(spark, str(tmp_path / "in")))

@@ -21,3 +21,21 @@ def test_shared_tree_costs_more(spark):
 def test_two_trades_workload(spark):
     got = {(r["method"], r["params"], r["measure"]): r["value"] for r in run("w15_two_trades", spark, SF).collect()}
     assert got["relational", "pair", "shop"] == got["relational", "pair", "diner"] == 1 and got["knn", "shop", "nearest"] == 0
+
+
+@pytest.mark.parametrize("name", ["w02_results", "w03_results", "w05_results", "w07_results", "w13_results", "w14_results", "w15_results", "w16_results", "w17_results", "w18_results"])
+def test_results_against_sql(spark, name):
+    import duckdb
+
+    from nearest_groups import registry
+    from workloads import results
+
+    con = duckdb.connect()
+    for t in ("customer", "supplier", "part", "orders", "lineitem", "events", "documents"):
+        con.execute(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    got = results.queries()[name](spark, SF)
+    cols = sorted(got.columns)
+    clean = lambda v: round(v, 8) if isinstance(v, float) else v
+    want = con.execute(results.oracle_sql(registry.oracle_sql()["leaf_directory_curve"])[name])
+    at = [[c[0] for c in want.description].index(c) for c in cols]
+    assert sorted(repr([clean(r[c]) for c in cols]) for r in got.collect()) == sorted(repr([clean(r[i]) for i in at]) for r in want.fetchall())
