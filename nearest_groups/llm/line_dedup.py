@@ -63,13 +63,13 @@ def dedup_lines(docs: DataFrame, min_sites: int = MIN_SITES, id_col: str = "doc_
     first = found.where("doc is not null").groupBy("line").agg(F.min(F.struct("doc", "at")).alias("first"))
     out = found.join(first, "line", "left").where(F.col("first").isNull() | (F.struct("doc", "at") != F.col("first")))
     gone = out.groupBy("doc").agg(F.collect_set("at").alias("gone")).withColumnRenamed("doc", "of")
-    lines = lines_of(F.col("whole"))
-    kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "gone")
-    text = F.when(F.col("gone").isNull(), F.col("whole")).otherwise(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "\n"))
-    joined = rows.join(gone.hint("shuffle_hash"), F.col("doc").eqNullSafe(F.col("of")), "left")
+    kept = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "gone")
+    text = F.when(F.col("gone").isNull(), F.col("whole")).otherwise(F.array_join(F.transform(kept, lambda i: F.get("lines", i)), "\n"))
+    # the lines are a column of their own, so that they are cut once a text and not once a line
+    joined = rows.join(gone.hint("shuffle_hash"), F.col("doc").eqNullSafe(F.col("of")), "left").withColumn("lines", lines_of(F.col("whole")))
     return joined.select(
         *[text.alias("text") if c == "text" else F.col(f"own.`{c}`") for c in names],
-        F.when(F.col("whole") == "", 0).otherwise(F.size(lines)).cast("bigint").alias("n_lines"),
+        F.when(F.col("whole") == "", 0).otherwise(F.size("lines")).cast("bigint").alias("n_lines"),
         F.coalesce(F.size("gone"), F.lit(0)).cast("bigint").alias("n_removed"),
     )
 
