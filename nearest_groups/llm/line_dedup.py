@@ -54,7 +54,8 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
 def dedup_lines(docs: DataFrame, min_sites: int = MIN_SITES, id_col: str = "doc_id", site_col: str = "source") -> DataFrame:
     """docs with the text cleaned, and columns n_lines, n_removed (bigint)."""
     names = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
-    own = F.struct(*[F.col(f"`{c}`") for c in names]).alias("own")  # one column, so that no name of the table can clash
+    # all but the text in one column, so that no name of the table can clash and the text is shuffled once
+    own = F.struct(F.lit(0).alias("n_lines"), *[F.col(f"`{c}`") for c in names if c != "text"]).alias("own")
     rows = docs.select(own, F.col(id_col).alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("whole"), F.xxhash64(F.coalesce(F.col(site_col).cast("string"), F.lit("\x00"))).alias("site"))
     hashed = rows.select("doc", "site", F.transform(lines_of(F.col("whole")), line_hash).alias("hashes"))
     flat = hashed.select("doc", "site", F.posexplode("hashes").alias("at", "line")).where("line is not null")
