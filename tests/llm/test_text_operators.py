@@ -385,6 +385,79 @@ def test_toxicity_counts_the_fold_of_the_curve_too(spark):
     assert model.curve is not None and model.ratio("quolmish") > model.ratio("unheard") + 0.5
 
 
+def brute_toxic_ratios(texts: list[tuple[str, int]]) -> tuple[dict, dict, dict]:
+    """Ratios of words, of expressions, and of first words before others, from plain loops over the texts."""
+    from collections import Counter
+    from math import log
+
+    d, leave = toxicity.DISCOUNT, toxicity.LEAVE
+    split = [(t.lower().split(), y) for t, y in texts]
+    held = [Counter(w for ws, y in split if y == c for w in set(ws)) for c in (0, 1)]
+    times = [Counter(w for ws, y in split if y == c for w in ws) for c in (0, 1)]
+    levels = [held]
+    for n in (5, 4, 3):
+        levels.append([Counter(b for b in (w[:n] for w in held[c])) for c in (0, 1)])
+    lower = None
+    for i in (3, 2, 1, 0):
+        c0, c1 = levels[i]
+        kinds = set(c0) | set(c1)
+        total = sum(c0.values()) + sum(c1.values()) + 0.5 * (len(kinds) + 1)
+        now = {}
+        for w in kinds:
+            share = (c0[w] + c1[w] + 0.5) / total
+            x = []
+            for c, counts in enumerate((c0, c1)):
+                size = sum(counts.values())
+                back = d * len(counts) / size if size else 1.0
+                under = share if lower is None else lower[w[: (0, 5, 4, 3)[i + 1]]][1 + c] * share / lower[w[: (0, 5, 4, 3)[i + 1]]][0]
+                x.append(max(counts[w] - d, 0) / max(1, size) + back * under)
+            now[w] = (share, *x)
+        lower = now
+    pair = [Counter(p for ws, y in split if y == c for p in set(zip(ws, ws[1:], strict=False))) for c in (0, 1)]
+    kept = [p for p, n in pair[1].items() if n >= toxicity.LEAST]
+    left = {u: [1 - sum(max(pair[c][p] - d, 0) for p in kept if p[0] == u) / (times[c][u] + leave) for c in (0, 1)] for u, _ in kept}
+    spare = {u: [(leave + sum(min(pair[c][p], d) for p in kept if p[0] == u)) / (times[c][u] + leave) for c in (0, 1)] for u, _ in kept}
+    told = {}
+    for u, w in kept:
+        _, x0, x1 = lower[w]
+        both = (pair[0][u, w] + pair[1][u, w]) / (times[0][u] + times[1][u]) / ((x0 + x1) / 2)
+        chance = [max(pair[c][u, w] - d, 0) / (times[c][u] + leave) + spare[u][c] * (x0, x1)[c] * both for c in (0, 1)]
+        told[u, w] = log(chance[1] / chance[0])
+    return {w: log(x[2] / x[1]) for w, x in lower.items()}, told, {u: log(x[1] / x[0]) for u, x in left.items()}
+
+
+def test_toxicity_ratios_against_brute_force(spark):
+    texts = [(prose(4000 + i, 30).replace(".", "").replace("\n", " ") + (" rotten apple cart" if i % 3 == 0 else " apple rotten cart"), int(i % 3 == 0)) for i in range(60)]
+    data = [(i, t, "en", "s", 1) for i, (t, _) in enumerate(texts)]
+    table = spark.createDataFrame([(i, y) for i, (_, y) in enumerate(texts)], "doc_id bigint, toxic int")
+    rows_ = toxicity.labelled(frame(spark, data), table)
+    model = toxicity.Model(toxicity.word_counts(rows_), toxicity.pair_counts(rows_))
+    words, told, firsts = brute_toxic_ratios(texts)
+    clip = lambda x: max(-toxicity.MOST, min(toxicity.MOST, x))
+    assert told and len(told) == len(model.pairs) and len(firsts) == len(model.firsts)
+    assert all(abs(model.ratio(w) - clip(x)) < 1e-5 for w, x in words.items())
+    for text, _ in texts:
+        ws = text.lower().split()
+        after, own, _ = model.words_of(ws, model.memory())
+        want = [clip(words[ws[0]])] + [clip(told.get(p, clip(words[p[1]]) + firsts.get(p[0], 0.0))) for p in zip(ws, ws[1:], strict=False)]
+        assert np.abs(after - want).max() < 1e-4 and np.abs(own - [clip(words[w]) for w in ws]).max() < 1e-5
+    assert told["rotten", "apple"] > 1 and ("apple", "rotten") not in told
+
+
+def test_toxicity_tells_the_order_of_words(spark):
+    """The same words in both classes, in another order: only expressions can tell."""
+    data, labels = [], []
+    for i in range(600):
+        bad = i % 3 == 0
+        data.append((i, prose(6000 + i, 30) + (" rotten apple cart" if bad else " apple cart rotten"), "en", "s", 1))
+        labels.append((i, int(bad)))
+    docs = frame(spark, data)
+    model = toxicity.train(toxicity.labelled(docs, spark.createDataFrame(labels, "doc_id bigint, toxic int")))
+    got = {x["doc_id"]: x["score"] for x in toxicity.score(docs, model).collect()}
+    held = [i for i in range(600) if __import__("zlib").crc32(str(i).encode()) % 5 == 0]
+    assert sum((got[i] >= 0.5) == (i % 3 == 0) for i in held) / len(held) > 0.95
+
+
 def test_toxicity_words_keep_their_own_counts(spark):
     """As many words as a table of 2^20 places would mix up: each known word has the ratio of its own counts."""
     plain = spark.range(300_000).selectExpr("concat('w', substring(md5(cast(id as string)), 1, 12)) as word", "1L as n0", "0L as n1")
