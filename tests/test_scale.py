@@ -60,3 +60,22 @@ def test_cell_floor_tells_a_wrong_floor(spark, monkeypatch):
     asked = [(r["x"], r["y"]) for r in V.supplier_queries(spark, SF).collect()]
     want = _broken(asked, lambda q: math.floor(q[0] * 5), _places(spark, "AUTOMOBILE"), _places(spark, "BUILDING"), 0.2)
     assert want > 0 and more_queries.cell_floor_violations(spark, SF).first()["below_floor"] == want
+
+
+def test_floor_counts_all_groups(spark, wide):
+    assert tuple(registry.floor_violations(spark, wide).first()) == (0, 0, 20_000 * 20_000)
+
+
+def test_floor_and_ceiling_tell_wrong_bounds(spark, monkeypatch):
+    low, high = bounds.floor_point, bounds.ceiling_point
+    monkeypatch.setattr(bounds, "floor_point", lambda *a: low(*a) + 0.2)
+    monkeypatch.setattr(bounds, "ceiling_point", lambda *a: high(*a) - 0.2)
+    got, one, two = registry.floor_violations(spark, SF).first(), _places(spark, "AUTOMOBILE"), _places(spark, "BUILDING")
+    assert got["below_floor"] == _broken([(0.93, 0.07)], lambda q: 0, one, two, 0.2) > 0
+    far = lambda a, b: math.hypot(max(abs(a[2] - b[0]), abs(b[2] - a[0])), max(abs(a[3] - b[1]), abs(b[3] - a[1])))
+    first, second, q = _boxes(one), _boxes(two), (0.93, 0.07)
+    want = sum(
+        math.dist(a[1:], b[1:]) + min(math.dist(q, a[1:]), math.dist(q, b[1:])) > far(first[a[0]], second[b[0]]) + min(far((*q, *q), first[a[0]]), far((*q, *q), second[b[0]])) - 0.2 + 1e-12
+        for a in one for b in two
+    )
+    assert got["above_ceiling"] == want > 0
