@@ -79,3 +79,31 @@ def test_floor_and_ceiling_tell_wrong_bounds(spark, monkeypatch):
         for a in one for b in two
     )
     assert got["above_ceiling"] == want > 0
+
+
+def _nearest(asked, points, k, norm):
+    out = []
+    for q, x, y, own in asked:
+        best = sorted((norm(x - p[2], y - p[3]), p[1]) for p in points if p[0] == own)[:k]
+        out += [(q, n + 1, i, round(d, 9)) for n, (d, i) in enumerate(best)]
+    return sorted(out)
+
+
+@pytest.mark.parametrize(("metric", "norm"), [(L2, math.hypot), (L1, lambda a, b: abs(a) + abs(b))])
+def test_lateral_nearest_in_odd_places(spark, metric, norm):
+    """A tight crowd, copies of one place, few points of a kind, no points of a kind, queries far outside."""
+    import random
+
+    pick = random.Random(3)
+    points = [("a", i, 0.5 + pick.random() / 1e4, 0.5 + pick.random() / 1e4) for i in range(2_000)] + [("a", 5_000 + i, pick.random(), pick.random()) for i in range(50)]
+    points += [("b", i, 0.25, 0.75) for i in range(500)] + [("c", 1, 0.1, 0.1), ("c", 2, 3.0, -2.0)]
+    asked = [(i, pick.random(), pick.random(), "abcd"[i % 4]) for i in range(60)] + [(100 + i, 0.5 + pick.random() / 1e4, 0.5, "a") for i in range(20)] + [(200, 50.0, -9.0, "a"), (201, -7.0, 0.5, "b"), (202, 0.25, 0.75, "b")]
+    found = relations.lateral_nearest(spark.createDataFrame(asked, "query_id bigint, x double, y double, source string"), spark.createDataFrame(points, "source string, object_id bigint, x double, y double"), "source", 3, metric)
+    assert sorted((r["query_id"], r["rank"], r["object_id"], round(r["d"], 9)) for r in found.collect()) == _nearest(asked, points, 3, norm)
+
+
+def test_lateral_nearest_makes_no_product(spark):
+    """200 000 queries and points of one kind, whose product is 4e10."""
+    rows = spark.range(200_000).select(F.col("id").alias("query_id"), F.col("id").alias("object_id"), (F.col("id") % 447 / 447.0).alias("x"), (F.floor(F.col("id") / 447) / 447.0).alias("y"), F.lit("a").alias("source"))
+    got = relations.lateral_nearest(rows.select("query_id", "x", "y", "source"), rows.select("source", "object_id", "x", "y"), "source", 2)
+    assert got.where("rank = 1 and d = 0.0 and object_id = query_id").count() == 200_000
