@@ -19,7 +19,7 @@ from nearest_groups.operators import join
 from nearest_groups.operators.common import checked
 from nearest_groups.operators.search import result_schema
 from nearest_groups.plans import kernels
-from nearest_groups.session import kept_table, shared_folder
+from nearest_groups.session import kept_table, released, shared_folder
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -110,8 +110,11 @@ class Board:
             files.delete(self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{kind}-{before}"), True)
 
     def __call__(self, batch: DataFrame, number: int) -> None:
-        if number <= self.version:
-            return
+        if number > self.version:
+            with released():  # the board's own tables are written by then
+                self._take(batch, number)
+
+    def _take(self, batch: DataFrame, number: int) -> None:
         new = kept_table(batch.where(F.col("source").isin(self.sources)).dropDuplicates(["event_id"]))
         now = new.agg(F.max("ts")).first()[0]
         if now is None:
