@@ -162,12 +162,38 @@ def _confirmed(texts: DataFrame, pairs: DataFrame, words_each: int, percent: int
     return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint")
 
 
-def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
+#: So many links at most are joined up by one task, 16 bytes each; rounds of joins would keep the driver busy for nothing.
+TASK_LINKS = 1_000_000
+
+
+def _joined_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Union-find where the smallest id is the root."""
+    up: dict[int, int] = {}
+
+    def root(i: int) -> int:
+        while (j := up.setdefault(i, i)) != i:
+            up[i] = i = up[j]
+        return i
+
+    for batch in batches:
+        for a, b in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            a, b = root(a), root(b)
+            up[max(a, b)] = min(a, b)
+    ids = list(up)
+    for at in range(0, len(ids), 10_000):
+        part = ids[at : at + 10_000]
+        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array([root(i) for i in part], pa.int64())], ["id", "component"])
+
+
+def components(links: DataFrame, max_rounds: int = 60, task_links: int = TASK_LINKS) -> DataFrame:
     """(id, component) of every id in links (a, b): the smallest id reachable.
 
-    Each round, every id takes the least label among its own, its neighbours' and its label's label; path
-    lengths halve, so rounds grow with the logarithm. A round's labels are a written table.
+    Few links are joined up in one task. With more, each round every id takes the least label among its own, its neighbours'
+    and its label's label; path lengths halve, so rounds grow with the logarithm. A round's labels are a written table.
     """
+    links = written(links.select("a", "b").where("a <> b").distinct())
+    if links.count() <= task_links:
+        return written(links.coalesce(1).mapInArrow(_joined_up, "id bigint, component bigint"))
     both = written(links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct())
     label = written(both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m")).select("id", F.least("id", "m").alias("component")))
     for _ in range(max_rounds):
@@ -295,7 +321,7 @@ def _links(docs: DataFrame, regions: DataFrame, words_each: int, percent: int) -
     label = components(links)
     rows = regions.join(label, "id", "left").select("region", "id", F.coalesce("component", "id").alias("component"))
     mixed = rows.groupBy("region").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("region")
-    rows = written(rows.join(mixed, "region").join(hubs, "region"))
+    rows = written(rows.join(hubs.join(mixed, "region"), "region"))
     crowd = rows.where("large").select("hub", "id", "component").distinct()
     lead = crowd.where("id = hub").select("hub", F.col("component").alias("first"))
     crowd = written(crowd.join(lead, "hub").select("hub", "id", "component", (F.col("component") == F.col("first")).alias("own")))
