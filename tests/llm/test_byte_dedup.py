@@ -1,11 +1,13 @@
 import random
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 from tests.llm.helpers import SCHEMA, frame, prose, rows, sha
 
-from nearest_groups.llm import byte_dedup, suffixes
+from nearest_groups.llm import byte_dedup, common, suffixes
 
 
 def brute(data, least):
@@ -64,6 +66,28 @@ def test_one_anchor_in_very_many_pieces(spark):
     assert found(byte_dedup.remove_repeats(frame(spark, data), group_pieces=20)) == brute(data, 400)
 
 
+def test_texts_meet_their_runs_once(spark, monkeypatch):
+    """Long groups took a second shuffle of all texts, so disk grew by more than the input."""
+    calls, own = [], byte_dedup._pieces_of
+    monkeypatch.setattr(byte_dedup, "_pieces_of", lambda *args: calls.append(1) or own(*args))
+    short = prose(1, 120).replace("\n", " ")[:390]
+    data = [(i, prose(1000 + i, 40) + short + prose(3000 + i, 40) + prose(i // 2, 90), "en", "s", 1) for i in range(12)]
+    assert found(byte_dedup.remove_repeats(frame(spark, data), group_pieces=3)) == brute(data, 400)
+    assert len(calls) == 1
+
+
+def test_shuffle_files_go_with_their_query(spark):
+    before = set(shuffle_files(spark))
+    table = common.written(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count())
+    assert set(shuffle_files(spark)) <= before
+    assert len(table.collect()) == 7
+
+
+def shuffle_files(spark):
+    for folder in spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString():
+        yield from Path(folder).glob("*/shuffle_*")
+
+
 def test_empty_table(spark):
     assert byte_dedup.remove_repeats(spark.createDataFrame([], SCHEMA)).count() == 0
 
