@@ -444,6 +444,20 @@ def test_toxicity_ratios_against_brute_force(spark):
     assert told["rotten", "apple"] > 1 and ("apple", "rotten") not in told
 
 
+def test_toxicity_looks_new_words_up_together(spark, monkeypatch):
+    """One by one, new words took most of the time of scoring; every number stays the same."""
+    data = [(i, prose(6000 + i, 30) + (" rotten apple cart" if i % 3 == 0 else " apple rotten cart"), "en", "s", 1) for i in range(30)]
+    rows_ = toxicity.labelled(frame(spark, data), spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(30)], "doc_id bigint, toxic int"))
+    model = toxicity.Model(toxicity.word_counts(rows_), toxicity.pair_counts(rows_))
+    memory, searches, find = model.memory(), [], toxicity._find
+    monkeypatch.setattr(toxicity, "_find", lambda *args: searches.append(1) or find(*args))
+    words = [w for _, t, *_ in data for w in t.lower().replace(".", "").split()] + ["rottens", "appl", "unheard", "é"]
+    _, own, distinct = model.words_of(words, memory)
+    assert own.tolist() == [model.ratio(w) for w in words] and len(distinct) == len(memory) == len(set(words))
+    assert len(searches) == len(toxicity.LEVELS) + 2
+    assert model.words_of(["unheard", "again"], memory)[1].tolist() == [model.ratio(w) for w in ("unheard", "again")]
+
+
 def test_toxicity_tells_the_order_of_words(spark):
     """The same words in both classes, in another order: only expressions can tell."""
     data, labels = [], []
