@@ -5,9 +5,10 @@
 2. The forest has several trees. A tree orders the signatures by its own sequence of minima. Documents that
    share a prefix are a region; the depth adapts to it: a region of few rows is used at the least depth, larger
    ones are split by the next minima. In each region every document meets its neighbours of longest common
-   prefix in the tree's order and the region's head, so the candidates are linear in the documents. Rows of regions
-   that were split meet in further trees too, whose regions take part in steps 3 and 4 by their heads.
-3. Candidates are confirmed on the full shingle sets, recomputed from the whole texts.
+   prefix in the tree's order and the region's head, so the candidates are linear in the documents.
+3. Candidates are confirmed on the full shingle sets, recomputed from the whole texts. Rows of regions that were split
+   meet in further trees then; of these only the regions count whose rows are not yet one component: rows that their
+   head's component lacks are confirmed against the head.
 4. Confirmed links join classes into components. Small regions that still hold rows of different components then
    offer all pairs across components, so that no pair goes unseen just because others stood between its rows. In
    regions that stay large at the last depth, the rows that their hub's component lacks are compared with all rows
@@ -218,8 +219,7 @@ def near_classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     docs = df.select(F.col(id_col).cast("bigint").alias("id"), text_of(text_col).alias("text"))
     signed = written(docs.mapInArrow(_signed(words_each), "id bigint, n_shingles bigint, set_name binary, keys array<bigint>"))
     heads = written(signed.where("set_name is not null and id is not null").groupBy("set_name").agg(F.min("id").alias("head"), F.min_by("keys", "id").alias("keys")))
-    regions = written(_regions(heads.select(F.col("head").alias("id"), "keys")))
-    links = _links(docs, regions, words_each, percent)
+    links = _links(docs, heads.select(F.col("head").alias("id"), "keys"), words_each, percent)
     label = components(links)
     named = heads.select("set_name", "head").join(label.withColumnRenamed("id", "head"), "head", "left").select("set_name", F.coalesce("component", "head").alias("component"))
     return signed.select("id", "n_shingles", "set_name").join(named, "set_name", "left").select(F.col("id").alias(id_col), "n_shingles", F.coalesce("component", "id").alias("component_id"))
@@ -231,14 +231,19 @@ def _regions(signatures: DataFrame) -> DataFrame:
     A region of more than REGION_ROWS rows at the least depth is split, and a pair can be parted there; so its rows meet in
     more trees of last depth (extra), which miss a pair as seldom as all trees do at the least depth.
     """
+    rows, crowd = _own_regions(signatures)
+    more = _more_regions(signatures.join(crowd, "id", "left_semi").select("id", "keys", F.col("id").alias("component"), F.lit(0).alias("weight")))
+    same = [F.col("region").alias(f"k{i}") for i in range(1, len(DEPTHS))]
+    return rows.withColumn("extra", F.lit(False)).unionByName(more.select("region", "n", *same, "id", F.lit(0).cast("bigint").alias("chunk"), F.lit(True).alias("extra")))
+
+
+def _own_regions(signatures: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(region, n, deeper keys, id, chunk) by the adaptive trees, and the ids of rows whose regions were split."""
     n = len(DEPTHS)
     rows = signatures.select("id", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(TREES - 1)), lambda t: F.slice("keys", t * n + 1, n))).alias("tree", "k"))
     rows = rows.select("id", *[F.col("k")[i].alias(f"k{i}") for i in range(n)])
     rows = written(rows.join(rows.groupBy("k0").agg(F.count("*").alias("n0")).where("n0 > 1"), "k0"))
-    crowded = rows.where(f"n0 > {REGION_ROWS}").select("id").distinct()
-    more = signatures.join(crowded, "id", "left_semi").select("id", F.explode(F.slice("keys", TREES * n + 1, len(_MORE))).alias("region"))
-    more = more.join(more.groupBy("region").agg(F.count("*").alias("n")).where("n > 1"), "region")
-    more = more.select("region", "n", *[F.col("region").alias(f"k{i}") for i in range(1, n)], "id", F.lit(True).alias("extra"))
+    crowd = rows.where(f"n0 > {REGION_ROWS}").select("id").distinct()
     for i in range(1, n):
         deep = rows.where(f"n0 > {REGION_ROWS}").groupBy(f"k{i}").agg(F.count("*").alias(f"n{i}"))
         rows = rows.join(deep, f"k{i}", "left")
@@ -246,10 +251,21 @@ def _regions(signatures: DataFrame) -> DataFrame:
     for i in range(1, n):
         use = F.lit(True) if i == n - 1 else F.col(f"n{i}") <= REGION_ROWS
         region, size = region.when(use, F.col(f"k{i}")), size.when(use, F.col(f"n{i}"))
-    rows = rows.select(region.alias("region"), size.alias("n"), *[f"k{i}" for i in range(1, n)], "id", F.lit(False).alias("extra")).where("n > 1")
-    rows = rows.unionByName(more)
+    rows = rows.select(region.alias("region"), size.alias("n"), *[f"k{i}" for i in range(1, n)], "id").where("n > 1")
     chunk = F.when(F.col("n") > 2 * CHUNK_ROWS, F.pmod(F.xxhash64("id"), F.floor(F.col("n") / CHUNK_ROWS))).otherwise(F.lit(0))
-    return rows.withColumn("chunk", chunk.cast("bigint"))
+    return rows.withColumn("chunk", chunk.cast("bigint")), crowd
+
+
+def _more_regions(crowd: DataFrame) -> DataFrame:
+    """(region, n, id, component, hub, first, large) by the trees for crowds, of regions that hold rows of different components.
+
+    crowd: (id, keys, component, weight); first: the hub's component.
+    """
+    rows = crowd.select("id", "component", "weight", F.explode(F.slice("keys", TREES * len(DEPTHS) + 1, len(_MORE))).alias("region"))
+    top = F.max(F.struct("weight", (-F.col("id")).alias("minus"), "component")).alias("top")
+    mixed = rows.groupBy("region").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high"), top).where("low <> high")
+    mixed = mixed.select("region", "n", (-F.col("top.minus")).alias("hub"), F.col("top.component").alias("first"), (F.col("n") > REGION_ROWS).alias("large"))
+    return rows.select("region", "id", "component").join(mixed, "region")
 
 
 def _across_blocks(texts: DataFrame, rows: DataFrame, words_each: int, percent: int) -> DataFrame:
@@ -307,24 +323,38 @@ def _near_pairs(left: list[dict], right: list[dict], percent: int) -> list[tuple
     return [(left[i]["id"], right[j]["id"]) for i, j in zip(*np.nonzero(near), strict=True)]
 
 
-def _links(docs: DataFrame, regions: DataFrame, words_each: int, percent: int) -> DataFrame:
-    """Confirmed links, enough to connect all rows that linked pairs of one region connect."""
-    texts = written(docs.join(regions.select("id").distinct().hint("shuffle_hash"), "id", "left_semi"))
+def _links(docs: DataFrame, signatures: DataFrame, words_each: int, percent: int) -> DataFrame:
+    """Confirmed links, enough to connect all rows that linked pairs of one region connect. signatures: (id, keys)."""
+    own, crowded = _own_regions(signatures)
+    own, crowded = written(own), written(crowded)
+    texts = written(docs.join(own.select("id").union(crowded).distinct().hint("shuffle_hash"), "id", "left_semi"))
     order = Window.partitionBy("region", "chunk").orderBy(*[f"k{i}" for i in range(1, len(DEPTHS))], "id")
-    near = regions.where("not extra").select("id", *[F.lag("id", i).over(order).alias(f"b{i}") for i in range(1, NEIGHBOURS + 1)])
+    near = own.select("id", *[F.lag("id", i).over(order).alias(f"b{i}") for i in range(1, NEIGHBOURS + 1)])
     near = near.select("id", F.explode(F.array(*[f"b{i}" for i in range(1, NEIGHBOURS + 1)])).alias("b"))
-    weights = regions.groupBy("id").agg(F.sum("n").alias("weight"))
-    hubs = written(regions.join(weights, "id").groupBy("region").agg(F.max(F.struct("weight", (-F.col("id")).alias("minus"))).alias("top"), F.max("n").alias("n")).select("region", (-F.col("top.minus")).alias("hub"), (F.col("n") > REGION_ROWS).alias("large")))
-    pairs = near.unionByName(regions.join(hubs.select("region", F.col("hub").alias("b")), "region").select("id", "b")).where("b is not null and id <> b")
+    weights = own.groupBy("id").agg(F.sum("n").alias("weight"))
+    top = F.max(F.struct("weight", (-F.col("id")).alias("minus"))).alias("top")
+    hubs = own.join(weights, "id").groupBy("region").agg(top, F.max("n").alias("n")).select("region", (-F.col("top.minus")).alias("hub"), (F.col("n") > REGION_ROWS).alias("large"))
+    own = written(own.select("region", "id").join(hubs, "region"))
+    pairs = near.unionByName(own.select("id", F.col("hub").alias("b"))).where("b is not null and id <> b")
     tried = written(pairs.select(F.greatest("id", "b").alias("a"), F.least("id", "b").alias("b")).distinct())
     links = written(_confirmed(texts, tried, words_each, percent))
     label = components(links)
-    rows = regions.join(label, "id", "left").select("region", "id", F.coalesce("component", "id").alias("component"))
+    extra = signatures.join(crowded, "id", "left_semi").join(label, "id", "left").join(weights, "id", "left")
+    extra = written(_more_regions(extra.select("id", "keys", F.coalesce("component", "id").alias("component"), F.coalesce("weight", F.lit(0)).alias("weight"))))
+    lacked = extra.where("component <> first")  # the others are linked with the hub by now
+    second = written(lacked.select(F.greatest("id", "hub").alias("a"), F.least("id", "hub").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
+    asked = written(texts.join(second.select("a").union(second.select("b")).toDF("id").distinct().hint("shuffle_hash"), "id", "left_semi"))
+    links = written(links.union(_confirmed(asked, second, words_each, percent)))
+    label, tried = components(links), tried.union(second)
+    # of the large regions of further trees only the hub and its rows are asked for, which are far fewer than the regions' rows
+    rows = own.union(extra.where("not large").select("region", "id", "hub", "large")).join(label, "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = rows.groupBy("region").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("region")
-    rows = written(rows.join(hubs.join(mixed, "region"), "region"))
-    crowd = rows.where("large").select("hub", "id", "component").distinct()
+    rows = written(rows.join(mixed, "region", "left_semi"))
+    further = extra.where("large").select("hub", "id").distinct().join(label, "id", "left").select("hub", "id", F.coalesce("component", "id").alias("component"))
+    crowd = rows.where("large").select("hub", "id", "component").union(further).distinct()
     lead = crowd.where("id = hub").select("hub", F.col("component").alias("first"))
     crowd = written(crowd.join(lead, "hub").select("hub", "id", "component", (F.col("component") == F.col("first")).alias("own")))
+    crowd = crowd.join(crowd.where("not own").select("hub").distinct(), "hub", "left_semi")
     blocks = _across_blocks(texts, crowd, words_each, percent)
     family = crowd.groupBy("id").agg(F.min("hub").alias("family"))
     small = written(rows.where("not large").select("region", "id", "component").join(family, "id", "left"))

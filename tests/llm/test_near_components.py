@@ -3,6 +3,7 @@
 import random
 
 from nearest_groups.llm import near_dup
+from tests.llm.helpers import edited, frame, prose
 
 
 def labels(spark, links, **options):
@@ -37,3 +38,20 @@ def test_few_links_take_few_jobs(spark):
 
 def test_no_links(spark):
     assert labels(spark, []) == {}
+
+
+def test_linked_crowds_need_no_further_trees(spark, monkeypatch):
+    """Regions of further trees whose rows are one component already made 65 rows a document for joins."""
+    monkeypatch.setattr(near_dup, "REGION_ROWS", 4)
+    base, rows, written = prose(78, 200), [], near_dup.written
+
+    def counted(df, **options):
+        out = written(df, **options)
+        if "region" in out.columns:
+            rows.append(out.count())
+        return out
+
+    monkeypatch.setattr(near_dup, "written", counted)
+    got = near_dup.near_classes(frame(spark, [(i, edited(base, i, 1), "en", "s", 1) for i in range(60)]), words_each=2).collect()
+    assert {r["component_id"] for r in got} == {0}
+    assert rows and max(rows) <= 60 * near_dup.TREES
