@@ -472,6 +472,37 @@ def test_toxicity_tells_the_order_of_words(spark):
     assert sum((got[i] >= 0.5) == (i % 3 == 0) for i in held) / len(held) > 0.95
 
 
+def test_toxicity_counts_every_expression(spark):
+    """Expressions of ordinary documents alone, and those that one toxic document holds, are counted too and tell something."""
+    data = [(i, prose(7000 + i, 20).replace(".", "") + (" sour plum" if i == 0 else " quiet garden path"), "en", "s", 1) for i in range(40)]
+    docs = frame(spark, data)
+    rows_ = toxicity.labelled(docs, spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(40)], "doc_id bigint, toxic int"))
+    want = {y: Counter(p for i, t, *_ in data if (i % 4 == 0) == y for p in set(zip(t.lower().split(), t.lower().split()[1:], strict=False))) for y in (False, True)}
+    key = lambda p: int(toxicity._pairs(toxicity.Keys().of(list(p))).view(np.int64)[0])
+    got = {r["pair"]: (r["n0"], r["n1"]) for r in toxicity.pair_counts(rows_, 0).collect()}
+    assert got == {key(p): (want[False][p], want[True][p]) for p in want[False] | want[True]}
+    model = toxicity.train(rows_)
+    told = dict(zip(model.pairs.view(np.int64).tolist(), model.told.tolist(), strict=True))
+    train = {r["doc_id"] for r in rows_.where("fold > 0").collect()}
+    seen = {key(p) for i, t, *_ in data if i in train for p in zip(t.lower().split(), t.lower().split()[1:], strict=False)}
+    assert set(told) == seen and told[key(("garden", "path"))] != 0.0
+
+
+def test_toxicity_joins_expressions_that_are_too_many_to_broadcast(spark, monkeypatch):
+    """Scores are the same whether expressions are broadcast or joined; equal, empty, null and one-word texts among them."""
+    data = [(i, prose(8000 + i, 30) + (" rotten apple cart" if i % 3 == 0 else " apple cart rotten"), "en", "s", 1) for i in range(200)]
+    data += [(300, data[0][1], "en", "s", 1), (301, "", "en", "s", 1), (302, None, "en", "s", 1), (303, "rotten", "en", "s", 1), (304, "never heard before", "en", "s", 1)]
+    docs = frame(spark, data)
+    rows_ = toxicity.labelled(docs, spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(200)], "doc_id bigint, toxic int"))
+    scores = lambda model: {r["doc_id"]: r["score"] for r in toxicity.score(docs, model).collect()}
+    want = toxicity.train(rows_)
+    monkeypatch.setattr(toxicity, "GATHERED_PAIRS", 0)
+    got = toxicity.train(rows_)
+    assert len(want.pairs) and want.table is None and not len(got.pairs) and got.table.count() == len(want.pairs)
+    a, b = scores(want), scores(got)
+    assert len(a) == 205 and a.keys() == b.keys() and all(abs(a[i] - b[i]) < 1e-9 for i in a)
+
+
 def test_toxicity_words_keep_their_own_counts(spark):
     """As many words as a table of 2^20 places would mix up: each known word has the ratio of its own counts."""
     plain = spark.range(300_000).selectExpr("concat('w', substring(md5(cast(id as string)), 1, 12)) as word", "1L as n0", "0L as n1")
