@@ -6,6 +6,7 @@ offers by the watermark and recomputes the subscribers that new or expired offer
 
 from __future__ import annotations
 
+import math
 import uuid
 from collections.abc import Iterator
 
@@ -114,6 +115,22 @@ class Board:
             with released():  # the board's own tables are written by then
                 self._take(batch, number)
 
+    def _reached(self, bounded: DataFrame, rows: DataFrame) -> DataFrame:
+        """query_id of the subscribers that some of the offers is within the radius of: whether, not which, as a wide cutoff can hold most offers.
+
+        Boxes bound how far the nearest offer is at most; only where that does not tell are offers looked at, and there few are near enough.
+        """
+        factor = self.measure.radius_factor(self.m)
+        if rows.isEmpty() or bounded.isEmpty():
+            return bounded.select("query_id").limit(0)
+        if factor == math.inf:
+            return bounded.select("query_id")
+        nearest = join.narrowed(join.cutoffs(bounded.select("query_id", "x", "y"), rows, 1, 1), rows, 1, 1).select("query_id", F.col("cutoff").alias("nearest"))
+        both = kept_table(bounded.join(nearest, "query_id").withColumn("sure", F.col("nearest") <= F.col("cutoff") * factor))
+        doubted = both.where("not sure").select("query_id", "x", "y", "cutoff")
+        found = join.candidates(doubted, rows, self.m, self.measure).select("query_id").distinct()
+        return both.where("sure").select("query_id").union(found)
+
     def _take(self, batch: DataFrame, number: int) -> None:
         new = kept_table(batch.where(F.col("source").isin(self.sources)).dropDuplicates(["event_id"]))
         now = new.agg(F.max("ts")).first()[0]
@@ -128,11 +145,11 @@ class Board:
         if self.groups is not None:
             full = self.groups.where(F.col("rank") == self.k).select("query_id", F.col("dist").alias("cutoff"))
             bounded = self.subscribers.join(full, "query_id", "left").withColumn("cutoff", F.coalesce("cutoff", F.lit(join.TOP)))
-            rows = new.select(F.lit(1).alias("pos"), F.col("event_id").alias("object_id"), "x", "y")
-            near = join.candidates(bounded, rows, self.m, self.measure).select("query_id")
             members = self.groups.select("query_id", F.explode(F.array(*[f"id_{i}" for i in range(1, self.m + 1)])).alias("event_id"))
-            lost = members.join(gone, "event_id", "left_semi").select("query_id")
-            touched = self.subscribers.join(near.union(lost).distinct(), "query_id", "left_semi")
+            lost = kept_table(members.join(gone, "event_id", "left_semi").select("query_id").distinct())
+            fresh = kept.join(new.select("event_id"), "event_id", "left_semi").select(F.lit(1).alias("pos"), F.col("event_id").alias("object_id"), "x", "y")
+            near = self._reached(kept_table(bounded.join(lost, "query_id", "left_anti")), kept_table(fresh))
+            touched = self.subscribers.join(near.union(lost), "query_id", "left_semi")
         touched = kept_table(touched)
         self.recomputed.append(touched.count())
         points = kept.select("source", F.col("event_id").alias("object_id"), "x", "y")
